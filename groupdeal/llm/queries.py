@@ -5,8 +5,9 @@ from __future__ import annotations
 from collections.abc import Callable
 
 from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import functions as F
 
-from groupdeal.llm import quality_rules
+from groupdeal.llm import line_spread, quality_rules, weighted_dups
 from groupdeal.llm.common import table
 
 Query = Callable[[SparkSession, str], DataFrame]
@@ -17,5 +18,29 @@ def op7_quality_rules(spark: SparkSession, sf_dir: str) -> DataFrame:
     return found.select("doc_id", *quality_rules.STATS, "base_failed", "kept")
 
 
-QUERIES: dict[str, Query] = {"op7_quality_rules": op7_quality_rules}
-SQL: dict[str, str] = {}
+def op10_line_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
+    docs = table(spark, sf_dir, "documents").select("doc_id", "source", "text")
+    found = line_spread.remove_boilerplate(docs)
+    return found.select("doc_id", "n_lines", "n_removed", F.length(F.coalesce("clean_text", F.lit(""))).cast("long").alias("clean_chars"), F.md5(F.coalesce("clean_text", F.lit(""))).alias("clean_md5"), "kept")
+
+
+def op3_near_dups(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return weighted_dups.near_duplicates(table(spark, sf_dir, "documents").select("doc_id", "text")).select("doc_id", "class_id", "kept")
+
+
+QUERIES: dict[str, Query] = {"op3_near_dups": op3_near_dups, "op7_quality_rules": op7_quality_rules, "op10_line_dedup": op10_line_dedup}
+
+SQL: dict[str, str] = {
+    "op10_line_dedup": r"""
+WITH cut AS (SELECT doc_id, coalesce(source, '') AS site, string_split(text, chr(10)) AS ls FROM documents),
+lines AS (
+    SELECT doc_id, site, pos, ls[pos] AS line, regexp_replace(ls[pos], '^[ \t\n\x0B\x0C\r]+|[ \t\n\x0B\x0C\r]+$', '', 'g') AS k
+    FROM (SELECT doc_id, site, ls, unnest(range(1, len(ls) + 1)) AS pos FROM cut)),
+long AS (SELECT * FROM lines WHERE len(regexp_extract_all(k, '[^ \t\n\x0B\x0C\r]+')) >= 3),
+plate AS (SELECT k, min(struct_pack(d := doc_id, p := pos)) AS first FROM long GROUP BY k HAVING count(DISTINCT site) >= 5),
+marked AS (SELECT l.*, p.k IS NOT NULL AND NOT (l.doc_id = p.first.d AND l.pos = p.first.p) AS gone FROM lines l LEFT JOIN plate p ON l.k = p.k),
+per AS (SELECT doc_id, count(*) AS n_lines, count(*) FILTER (gone) AS n_removed, coalesce(string_agg(line, chr(10) ORDER BY pos) FILTER (NOT gone), '') AS clean FROM marked GROUP BY doc_id)
+SELECT d.doc_id, coalesce(n_lines, 0)::BIGINT AS n_lines, coalesce(n_removed, 0)::BIGINT AS n_removed, length(coalesce(clean, ''))::BIGINT AS clean_chars,
+    md5(coalesce(clean, '')) AS clean_md5, coalesce(n_removed, 0) = 0 OR regexp_matches(clean, '[^ \t\n\x0B\x0C\r]') AS kept
+FROM documents d LEFT JOIN per USING (doc_id)""",
+}

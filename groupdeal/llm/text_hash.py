@@ -12,12 +12,7 @@ _SPLIT = re.compile(r"[\x20\x09-\x0D]+").split
 
 def words(text: str | None) -> list[str]:
     """Words parted by blanks (code points 9 to 13 and 32)."""
-    if not text:
-        return []
-    if text.isascii() or not any(c in text for c in "\x1c\x1d\x1e\x1f\x85\xa0     　") and not re.search("[ - ]", text):
-        if not any(c in text for c in "\x1c\x1d\x1e\x1f"):
-            return text.split()
-    return [w for w in _SPLIT(text) if w]
+    return [w for w in _SPLIT(text) if w] if text else []
 
 
 def splitmix(x: np.ndarray) -> np.ndarray:

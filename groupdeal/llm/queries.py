@@ -7,7 +7,7 @@ from collections.abc import Callable
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from groupdeal.llm import line_spread, quality_rules, weighted_dups
+from groupdeal.llm import line_spread, mixing, quality_rules, weighted_dups
 from groupdeal.llm.common import table
 
 Query = Callable[[SparkSession, str], DataFrame]
@@ -28,7 +28,11 @@ def op3_near_dups(spark: SparkSession, sf_dir: str) -> DataFrame:
     return weighted_dups.near_duplicates(table(spark, sf_dir, "documents").select("doc_id", "text")).select("doc_id", "class_id", "kept")
 
 
-QUERIES: dict[str, Query] = {"op3_near_dups": op3_near_dups, "op7_quality_rules": op7_quality_rules, "op10_line_dedup": op10_line_dedup}
+def op6_mixing(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return mixing.mix(table(spark, sf_dir, "documents")).select("doc_id", "size", "source_size", "target", "taken")
+
+
+QUERIES: dict[str, Query] = {"op3_near_dups": op3_near_dups, "op6_mixing": op6_mixing, "op7_quality_rules": op7_quality_rules, "op10_line_dedup": op10_line_dedup}
 
 SQL: dict[str, str] = {
     "op10_line_dedup": r"""

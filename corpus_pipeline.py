@@ -4,10 +4,11 @@ from __future__ import annotations
 
 from collections.abc import Callable
 
+import _tokenizer_assets
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from groupdeal.llm import quality_rules
+from groupdeal.llm import curve_packing, line_spread, mixing, quality_rules, weighted_dups
 from groupdeal.llm.common import materialize, table
 
 Stage = Callable[[SparkSession, DataFrame, str], DataFrame]
@@ -19,7 +20,30 @@ def keep_good(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     return found.where("kept").select(*docs.columns)
 
 
-STAGES: list[tuple[str, Stage]] = [("quality_rules", keep_good)]
+def drop_boilerplate(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
+    """Documents without the lines that spread over sites; those without a word left go."""
+    found = line_spread.remove_boilerplate(docs).where("kept")
+    new = {"text": F.col("clean_text"), "n_chars": F.length("clean_text").cast(docs.schema["n_chars"].dataType)}
+    return found.select(*[F.when(F.col("n_removed") > 0, new[c]).otherwise(F.col(c)).alias(c) if c in new else c for c in docs.columns])
+
+
+def one_of_each(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
+    """One document of each near-duplicate group."""
+    return weighted_dups.near_duplicates(docs).where("kept").select(*docs.columns)
+
+
+def mix_sources(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
+    """Documents as often as the target weights take them."""
+    return mixing.mixed_documents(docs)
+
+
+def pack(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
+    """Pieces of all documents in sequences of 1024 ids."""
+    return curve_packing.pack(docs, _tokenizer_assets.path("byte_bpe_50k.json"), with_ids=False).drop("ids")
+
+
+STAGES: list[tuple[str, Stage]] = [("quality_rules", keep_good), ("line_dedup", drop_boilerplate), ("near_dedup", one_of_each), ("mixing", mix_sources), ("packing", pack)]
+#: Several stages draw hashes, samples or token ids that SQL does not have; tests check the rows by brute force.
 ORACLE_SQL = None
 
 

@@ -4,11 +4,12 @@ from __future__ import annotations
 
 from collections.abc import Callable
 
+import _tokenizer_assets
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from groupdeal.llm import line_spread, mixing, quality_rules, weighted_dups
-from groupdeal.llm.common import table
+from groupdeal.llm import curve_packing, line_spread, mixing, plane_store, quality_rules, weighted_dups
+from groupdeal.llm.common import shared_path, table
 
 Query = Callable[[SparkSession, str], DataFrame]
 
@@ -24,6 +25,17 @@ def op10_line_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
     return found.select("doc_id", "n_lines", "n_removed", F.length(F.coalesce("clean_text", F.lit(""))).cast("long").alias("clean_chars"), F.md5(F.coalesce("clean_text", F.lit(""))).alias("clean_md5"), "kept")
 
 
+def op2_packing(spark: SparkSession, sf_dir: str) -> DataFrame:
+    pieces = curve_packing.pack(table(spark, sf_dir, "documents"), _tokenizer_assets.path("byte_bpe_50k.json"), end_id=0, with_ids=False)
+    return pieces.drop("ids")
+
+
+def op9_token_files(spark: SparkSession, sf_dir: str) -> DataFrame:
+    path = shared_path(spark, "token-files")
+    plane_store.write_ids(table(spark, sf_dir, "documents"), path, _tokenizer_assets.path("word_bpe_49k.json"), "drop", end_id=2)
+    return plane_store.read_ids(spark, path).drop("ids")
+
+
 def op3_near_dups(spark: SparkSession, sf_dir: str) -> DataFrame:
     return weighted_dups.near_duplicates(table(spark, sf_dir, "documents").select("doc_id", "text")).select("doc_id", "class_id", "kept")
 
@@ -32,7 +44,7 @@ def op6_mixing(spark: SparkSession, sf_dir: str) -> DataFrame:
     return mixing.mix(table(spark, sf_dir, "documents")).select("doc_id", "size", "source_size", "target", "taken")
 
 
-QUERIES: dict[str, Query] = {"op3_near_dups": op3_near_dups, "op6_mixing": op6_mixing, "op7_quality_rules": op7_quality_rules, "op10_line_dedup": op10_line_dedup}
+QUERIES: dict[str, Query] = {"op2_packing": op2_packing, "op3_near_dups": op3_near_dups, "op6_mixing": op6_mixing, "op7_quality_rules": op7_quality_rules, "op9_token_files": op9_token_files, "op10_line_dedup": op10_line_dedup}
 
 SQL: dict[str, str] = {
     "op10_line_dedup": r"""

@@ -3,7 +3,9 @@ is encoded once by the tokenizers library while it stays in a bounded cache."""
 
 from __future__ import annotations
 
+import os
 import re
+from collections.abc import Iterator
 
 import numpy as np
 
@@ -21,7 +23,7 @@ class Encoder:
     letters only, so that memory stays bounded). Strings of special tokens are ordinary text.
     """
 
-    def __init__(self, path: str, blanks: str, limit: int = 150_000, longest: int = 500_000):
+    def __init__(self, path: str, blanks: str, limit: int = 500_000, longest: int = 500_000):
         from tokenizers import Tokenizer
 
         self.tokenizer = Tokenizer.from_file(path)
@@ -31,9 +33,24 @@ class Encoder:
 
     def _reset(self) -> None:
         self.index: dict[str, int] = {}
-        self.ids: list[list[int]] = []
+        self.bad: set[int] = set()
         self.flat, self.start = np.empty(0, np.uint32), np.zeros(1, np.int64)
 
+    def _learn(self, new: list[str]) -> None:
+        """Encode pieces, many in one call; the word numbers of the result say whose ids are whose."""
+        flat, sizes = [self.flat], []
+        for lo in range(0, len(new), 2000):
+            part = new[lo : lo + 2000]
+            e = self.tokenizer.encode(part, is_pretokenized=True, add_special_tokens=False)
+            flat.append(np.array(e.ids, np.uint32))
+            sizes.append(np.bincount(np.array(e.word_ids, np.int64), minlength=len(part)))
+        for p in new:
+            if not self.safe(p):
+                self.bad.add(len(self.index))
+            self.index[p] = len(self.index)
+        self.flat = np.concatenate(flat)
+        self.start = np.concatenate([self.start, self.start[-1] + np.cumsum(np.concatenate(sizes))])
+
     def whole(self, text: str) -> np.ndarray:
         cuts, out = [0], []
         while len(text) - cuts[-1] > self.longest:
@@ -63,15 +80,7 @@ class Encoder:
         index = self.index
         new = list({p for ps in cut if ps for p in ps if p not in index})
         if new:
-            for p in new:
-                index[p] = len(index)
-            for lo in range(0, len(new), 20_000):
-                self.ids += [e.ids if self.safe(p) else None for p, e in zip(new[lo : lo + 20_000], self.tokenizer.encode_batch(new[lo : lo + 20_000], add_special_tokens=False), strict=True)]
-            fresh = [x or [] for x in self.ids[len(self.start) - 1 :]]
-            size = np.fromiter(map(len, fresh), np.int64, len(fresh))
-            self.flat = np.concatenate([self.flat, np.fromiter((i for x in fresh for i in x), np.uint32, int(size.sum()))])
-            self.start = np.concatenate([self.start, self.start[-1] + np.cumsum(size)])
-            self.bad = {i for i, x in enumerate(self.ids) if x is None}
+            self._learn(new)
         out = []
         for text, ps in zip(texts, cut, strict=True):
             if not text:
@@ -93,6 +102,30 @@ class Encoder:
         return piece == "\n" or not body or not (body[0].isspace() or body[-1].isspace()) or not self.keep
 
 
+_ENCODERS: dict[tuple[str, str], Encoder] = {}
+
+
+def encoder(path: str, blanks: str) -> Encoder:
+    """The worker's encoder, kept from task to task."""
+    if (path, blanks) not in _ENCODERS:
+        os.environ["TOKENIZERS_PARALLELISM"] = "false"
+        _ENCODERS[path, blanks] = Encoder(path, blanks)
+    return _ENCODERS[path, blanks]
+
+
+def in_batches(texts: list[str | None], most_rows: int = 256, most_chars: int = 2_000_000) -> Iterator[tuple[int, list[str]]]:
+    """Runs of texts of bounded size with the index of their first (null: empty)."""
+    lo, held, chars = 0, [], 0
+    for i, t in enumerate(texts):
+        held.append(t or "")
+        chars += len(held[-1])
+        if len(held) >= most_rows or chars >= most_chars:
+            yield lo, held
+            lo, held, chars = i + 1, [], 0
+    if held:
+        yield lo, held
+
+
 def id_width(vocabulary: int) -> int:
     """Bytes that an id needs."""
     return 2 if vocabulary <= 1 << 16 else 4

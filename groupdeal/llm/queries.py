@@ -8,7 +8,7 @@ import _tokenizer_assets
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from groupdeal.llm import cap_filters, curve_packing, discriminant, line_spread, mixing, plane_store, quality_rules, reply_trees, weighted_dups
+from groupdeal.llm import cap_filters, curve_packing, discriminant, line_spread, mixing, plane_store, quality_rules, reply_trees, secret_forest, weighted_dups
 from groupdeal.llm.common import shared_path, table
 
 Query = Callable[[SparkSession, str], DataFrame]
@@ -58,11 +58,16 @@ def op4_embedding_dups(spark: SparkSession, sf_dir: str) -> DataFrame:
     return cap_filters.linked_vectors(table(spark, sf_dir, "embeddings"))
 
 
+def op5_secret_scan(spark: SparkSession, sf_dir: str) -> DataFrame:
+    found = secret_forest.scan_secrets(table(spark, sf_dir, "documents"))
+    return found.select("doc_id", "start", "length", F.md5("value").alias("value_md5"), "score", "is_secret")
+
+
 def op6_mixing(spark: SparkSession, sf_dir: str) -> DataFrame:
     return mixing.mix(table(spark, sf_dir, "documents")).select("doc_id", "size", "source_size", "target", "taken")
 
 
-QUERIES: dict[str, Query] = {"op1_quality_scores": op1_quality_scores, "op8_chat_format": op8_chat_format, "op2_packing": op2_packing, "op3_near_dups": op3_near_dups, "op4_embedding_dups": op4_embedding_dups, "op6_mixing": op6_mixing, "op7_quality_rules": op7_quality_rules, "op9_token_files": op9_token_files, "op10_line_dedup": op10_line_dedup}
+QUERIES: dict[str, Query] = {"op1_quality_scores": op1_quality_scores, "op8_chat_format": op8_chat_format, "op2_packing": op2_packing, "op3_near_dups": op3_near_dups, "op4_embedding_dups": op4_embedding_dups, "op5_secret_scan": op5_secret_scan, "op6_mixing": op6_mixing, "op7_quality_rules": op7_quality_rules, "op9_token_files": op9_token_files, "op10_line_dedup": op10_line_dedup}
 
 SQL: dict[str, str] = {
     "op8_chat_format": r"""

@@ -23,21 +23,29 @@ def splitmix(x: np.ndarray) -> np.ndarray:
 
 
 class WordHasher:
-    """64-bit hashes of word lists, with a cache of at most ``limit`` words."""
+    """64-bit hashes of word lists. Words are numbered in a cache of about ``limit`` words; numbers pick hashes from a table."""
 
-    def __init__(self, limit: int = 200_000):
-        self.cache: dict[str, int] = {}
+    def __init__(self, limit: int = 400_000):
         self.limit = limit
+        self._reset()
+
+    def _reset(self) -> None:
+        self.number: dict[str, int] = {}
+        self.table = np.empty(1024, np.uint64)
 
     def __call__(self, words: list[str]) -> np.ndarray:
-        cache = self.cache
-        if len(cache) > self.limit:
-            cache.clear()
+        number = self.number
         try:
-            return np.array([cache[w] for w in words], np.uint64)
+            return self.table[np.array([number[w] for w in words], np.int64)]
         except KeyError:
-            digest = xxhash.xxh3_64_intdigest
-            for w in set(words):
-                if w not in cache:
-                    cache[w] = digest(w.encode("utf-8", "surrogatepass"))
-            return np.array([cache[w] for w in words], np.uint64)
+            pass
+        if len(number) > self.limit:
+            self._reset()
+            number = self.number
+        digest, new = xxhash.xxh3_64_intdigest, [w for w in dict.fromkeys(words) if w not in number]
+        at = len(number)
+        while len(self.table) < at + len(new):
+            self.table = np.concatenate([self.table, np.empty_like(self.table)])
+        self.table[at : at + len(new)] = np.array([digest(w.encode("utf-8", "surrogatepass")) for w in new], np.uint64)
+        number.update(zip(new, range(at, at + len(new)), strict=True))
+        return self.table[np.array([number[w] for w in words], np.int64)]

@@ -13,6 +13,16 @@ import numpy as np
 _SAFE = re.compile(r"(?<=[A-Za-z]) (?=[A-Za-z])")
 
 
+#: End marks that a piece may lose.
+_MARKS = ".,;:!?*#$%&"
+
+
+def gather(flat: np.ndarray, lo: np.ndarray, n: np.ndarray) -> np.ndarray:
+    """Spans of an array, one after the other."""
+    end = np.cumsum(n)
+    return flat[np.repeat(lo - (end - n), n) + np.arange(end[-1] if len(end) else 0)]
+
+
 class Encoder:
     """Whole-text encoding with ``tokenizers``; ids as numpy arrays.
 
@@ -23,7 +33,7 @@ class Encoder:
     letters only, so that memory stays bounded). Strings of special tokens are ordinary text.
     """
 
-    def __init__(self, path: str, blanks: str, limit: int = 500_000, longest: int = 500_000):
+    def __init__(self, path: str, blanks: str, limit: int = 900_000, longest: int = 500_000):
         from tokenizers import Tokenizer
 
         self.tokenizer = Tokenizer.from_file(path)
@@ -36,20 +46,54 @@ class Encoder:
         self.bad: set[int] = set()
         self.flat, self.start = np.empty(0, np.uint32), np.zeros(1, np.int64)
 
+    def _stem(self, piece: str) -> str | None:
+        """A shorter piece with the same ids up to its end marks, or, blanks dropped, in lower case; None if there is none.
+
+        A run of marks after a letter or digit at the end of a piece is always cut off by both tokenizers.
+        """
+        stem = piece.rstrip(_MARKS)
+        if stem != piece and not (stem and stem[-1].isalnum()):
+            return None
+        if not self.keep and stem.isascii():
+            stem = stem.lower()
+        return stem if stem != piece else None
+
     def _learn(self, new: list[str]) -> None:
         """Encode pieces, many in one call; the word numbers of the result say whose ids are whose."""
+        stems = {p: s for p in new if (s := self._stem(p))}
+        ends = {p[len(s) :] for p, s in stems.items()}
+        direct = [p for p in new if p not in stems]
+        have = set(direct)
+        direct += [s for s in {*stems.values(), *ends} if s and s not in self.index and s not in have]
         flat, sizes = [self.flat], []
-        for lo in range(0, len(new), 2000):
-            part = new[lo : lo + 2000]
+        for lo in range(0, len(direct), 2000):
+            part = direct[lo : lo + 2000]
             e = self.tokenizer.encode(part, is_pretokenized=True, add_special_tokens=False)
             flat.append(np.array(e.ids, np.uint32))
             sizes.append(np.bincount(np.array(e.word_ids, np.int64), minlength=len(part)))
-        for p in new:
+        at = len(self.index)
+        for p in direct:
             if not self.safe(p):
-                self.bad.add(len(self.index))
-            self.index[p] = len(self.index)
-        self.flat = np.concatenate(flat)
-        self.start = np.concatenate([self.start, self.start[-1] + np.cumsum(np.concatenate(sizes))])
+                self.bad.add(at)
+            self.index[p] = at
+            at += 1
+        if direct:
+            self.flat = np.concatenate(flat)
+            self.start = np.concatenate([self.start, self.start[-1] + np.cumsum(np.concatenate(sizes))])
+        # pieces made of a known stem and known marks
+        if stems:
+            index = self.index
+            a = np.array([index[s] for s in stems.values()], np.int64)
+            b = np.array([index[p[len(s) :]] if len(p) > len(s) else -1 for p, s in stems.items()], np.int64)
+            na, nb = self.start[a + 1] - self.start[a], np.where(b >= 0, self.start[b + 1] - self.start[b], 0)
+            spans = np.stack([np.stack([self.start[a], na], 1), np.stack([self.start[b], nb], 1)], 1).reshape(-1, 2)
+            self.flat = np.concatenate([self.flat, gather(self.flat, spans[:, 0], spans[:, 1])])
+            self.start = np.concatenate([self.start, self.start[-1] + np.cumsum(na + nb)])
+            for p, s in stems.items():
+                if index[s] in self.bad:
+                    self.bad.add(at)
+                index[p] = at
+                at += 1
 
     def whole(self, text: str) -> np.ndarray:
         cuts, out = [0], []
@@ -91,9 +135,7 @@ class Encoder:
                 out.append(self.whole(text))
                 continue
             at = np.array(at, np.int64)
-            lo, n = self.start[at], self.start[at + 1] - self.start[at]
-            end = np.cumsum(n)
-            out.append(self.flat[np.repeat(lo - (end - n), n) + np.arange(end[-1] if len(end) else 0)])
+            out.append(gather(self.flat, self.start[at], self.start[at + 1] - self.start[at]))
         return out
 
     def safe(self, piece: str) -> bool:

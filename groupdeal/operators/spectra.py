@@ -47,13 +47,9 @@ def fragments(df: DataFrame, series: tuple[str, ...] = ("b", "y"), charge: int =
         df = df.withColumn("_x", F.expr("transform(sequence(0, length(seq) - 1), i -> aggregate(filter(mods, m -> m.pos = i), 0L, (a, m) -> a + m.delta_ud))"))
         shifts = "_x"
     d = df.where(F.length("seq") > 1).withColumn("_p", prefix_masses("seq", shifts))
-    out = None
-    for s in series:
-        for z in range(1, charge + 1):
-            part = d.select(*keep, F.lit(s).alias("ion"), F.lit(z).alias("z"), F.posexplode(F.expr(ladder("_p", s))).alias("_o", "_m"))
-            part = part.select(*keep, "ion", (F.col("_o") + 1).alias("ordinal"), "z", (F.col("_m") if z == 1 else F.expr(f"(_m + {(z - 1) * PROTON}L) div {z}")).alias("mz_ud"))
-            out = part if out is None else out.union(part)
-    return out
+    # one generator over all series, not a union: the partitioning of the entries survives
+    peaks = ", ".join(f"transform({ladder('_p', s)}, (m, i) -> named_struct('ion', '{s}', 'ordinal', i + 1, 'z', {z}, 'mz_ud', (m + {(z - 1) * PROTON}L) div {z}))" for s in series for z in range(1, charge + 1))
+    return d.select(*keep, F.inline(F.expr(f"concat({peaks})")))
 
 
 def draw(seq: str, salt: str, width: int = 4) -> Column:

@@ -31,7 +31,8 @@ def peptides(spark: SparkSession, d: str, s: Settings = Settings()) -> DataFrame
 
 
 def ranked(spark: SparkSession, d: str, s: Settings = Settings()) -> DataFrame:
-    return ordering.rank_length_lex(peptides(spark, d, s))
+    """Peptides in canonical order, written once: every later step reads ranks instead of digesting again."""
+    return materialize(ordering.rank_length_lex(materialize(peptides(spark, d, s), "peptides")), "ranked")
 
 
 def grouped(spark: SparkSession, d: str, s: Settings = Settings()) -> DataFrame:
@@ -46,6 +47,7 @@ def queries_of(spark: SparkSession, d: str, source: str = "benchmark") -> DataFr
     found = digest.distinct_peptides(text)
     if source == "narrow":
         found = found.where("len BETWEEN 6 AND 8")
+    found = materialize(found, "query-peptides")
     return ordering.rank_length_lex(found).withColumnRenamed("rank", "query_id")
 
 
@@ -60,7 +62,8 @@ def index(spark: SparkSession, d: str, policy: str = "cyclic", p: int = P) -> Da
 def hits_by_entry(spark: SparkSession, d: str, entries: DataFrame | None = None, queries: str = "benchmark") -> DataFrame:
     """``(query_id, entry_rank, shared)`` of every touched entry; the index is laid out by entry id."""
     e = ranked(spark, d) if entries is None else entries
-    ix = search.postings(e, keep=("rank",))
+    # entries are few beside their hits: an explicit count keeps adaptive execution from merging them into few tasks
+    ix = search.postings(e.repartition(search.tasks(spark), "rank"), keep=("rank",))
     return search.hits(ix, peaks(spark, d, queries)).groupBy("query_id", F.col("rank").alias("entry_rank")).agg(F.count("*").alias("shared"))
 
 

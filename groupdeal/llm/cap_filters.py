@@ -92,7 +92,7 @@ def _normal_tail(p: float) -> float:
 
 def code_shape(rows: int) -> tuple[int, int]:
     """(blocks, repeats) for the largest label: more rows need sharper caps and so more filters."""
-    return (2, 1) if rows <= 2_000_000 else (4, 1)
+    return (2, 1) if rows <= 2_000_000 else (4, 5)
 
 
 def _classes(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:

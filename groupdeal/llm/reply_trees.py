@@ -53,7 +53,8 @@ def paths(messages: DataFrame) -> DataFrame:
     inner = m.where("parent IS NOT NULL AND parent <> node").select(F.col("tree").alias("_t"), F.col("parent").alias("_n")).distinct()
     p = materialize(p.join(inner, F.col("tree").eqNullSafe(F.col("_t")) & (F.col("node") == F.col("_n")), "left").select("tree", "node", "up", "nodes", "score", F.col("_n").isNull().alias("leaf")), "paths")
     left = p.where("up IS NOT NULL").count()
-    for _ in range(40):
+    largest = m.groupBy("tree").count().agg(F.max("count")).first()[0] or 0
+    for _ in range(int(largest).bit_length()):  # a path has at most as many nodes as its tree; only cycles go on
         if not left:
             break
         a, b = p.alias("a"), p.select("tree", "node", "up", "nodes", "score").alias("b")

@@ -52,7 +52,7 @@ class Encoder:
         A run of marks after a letter or digit at the end of a piece is always cut off by both tokenizers.
         """
         stem = piece.rstrip(_MARKS)
-        if stem != piece and not (stem and stem[-1].isalnum()):
+        if stem != piece and not (stem and stem[-1].isalnum() and len(stem[-1].lower()) == 1):
             return None
         if not self.keep and stem.isascii():
             stem = stem.lower()

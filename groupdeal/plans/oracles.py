@@ -195,6 +195,7 @@ SQL: dict[str, str] = {
     "query_spectra": f"WITH {BENCH} SELECT query_id, precursor_ud, mz_ud, inten FROM spec",
     "top_peaks": f"WITH {BENCH} SELECT query_id, precursor_ud, mz_ud, inten FROM (SELECT *, row_number() OVER (PARTITION BY query_id ORDER BY inten DESC, mz_ud) AS i FROM spec) WHERE i <= 30",
     "search_open": _search(_hits()),
+    "search_open_joined": _search(_hits()),
     "search_precursor_window": _search(_hits(f"abs(precursor_ud - mass_ud - {PROTON}) <= 500000")),
     "search_exact_tol": _search(_hits("abs(q_mz - mz_ud) <= 50000", 6)),
     "search_distinct_peaks": _search(_hits(count="count(DISTINCT q_mz)")),

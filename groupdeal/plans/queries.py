@@ -261,12 +261,23 @@ def top_peaks(spark, d):
 
 
 def _found(spark, d, **options):
-    found = search.search(workloads.index(spark, d), peaks(spark, d), **options)
+    return _by_part(search.search(workloads.index(spark, d), peaks(spark, d), **options))
+
+
+def _by_part(found):
     return found.groupBy("query_id", "part_id").agg(F.count("*").alias("n"), F.sum("shared").alias("shared"), F.sum("local_idx").alias("locals"))
 
 
 @query
 def search_open(spark, d):
+    """Open search over dealt entries by dense block counts."""
+    e = workloads.spread_out(search.number_locals(policies.deal(ranked(spark, d), "cyclic", P)))
+    return _by_part(search.search_blocks(e, peaks(spark, d)))
+
+
+@query
+def search_open_joined(spark, d):
+    """The same search as a join of probes and the partial indices."""
     return _found(spark, d)
 
 
@@ -287,7 +298,8 @@ def search_distinct_peaks(spark, d):
 
 @query
 def search_conversations(spark, d):
-    found = search.search(workloads.index(spark, d), peaks(spark, d, "conversations"), min_shared=12)
+    e = workloads.spread_out(search.number_locals(policies.deal(ranked(spark, d), "cyclic", P)))
+    found = search.search_blocks(e, peaks(spark, d, "conversations"), min_shared=12)
     return found.groupBy("part_id").agg(F.count("*").alias("n"), F.sum("shared").alias("shared"))
 
 

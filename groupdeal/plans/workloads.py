@@ -59,23 +59,27 @@ def index(spark: SparkSession, d: str, policy: str = "cyclic", p: int = P) -> Da
     return search.build_index(search.number_locals(policies.deal(ranked(spark, d), policy, p)), p)
 
 
-def hits_by_entry(spark: SparkSession, d: str, entries: DataFrame | None = None, queries: str = "benchmark") -> DataFrame:
-    """``(query_id, entry_rank, shared)`` of every touched entry; the index is laid out by entry id."""
-    e = ranked(spark, d) if entries is None else entries
-    # entries are few beside their hits: an explicit count keeps adaptive execution from merging them into few tasks
-    ix = search.postings(e.repartition(search.tasks(spark), "rank"), keep=("rank",))
-    return search.hits(ix, peaks(spark, d, queries)).groupBy("query_id", F.col("rank").alias("entry_rank")).agg(F.count("*").alias("shared"))
+def spread_out(entries: DataFrame) -> DataFrame:
+    """Entries are few beside their hits: an explicit count keeps adaptive execution from merging them into few tasks."""
+    return entries.repartition(search.tasks(entries.sparkSession), "rank")
 
 
-def matches(spark: SparkSession, d: str, min_shared: int = 4, **options) -> DataFrame:
-    return hits_by_entry(spark, d, **options).where(F.col("shared") >= min_shared)
+def matches(spark: SparkSession, d: str, min_shared: int = 4, entries: DataFrame | None = None, queries: str = "benchmark") -> DataFrame:
+    """``(query_id, entry_rank, shared)``: candidates by entry id; they do not depend on the dealing."""
+    e = ranked(spark, d) if entries is None else entries
+    return search.search_blocks(spread_out(e), peaks(spark, d, queries), min_shared, keep=("rank",)).withColumnRenamed("rank", "entry_rank")
 
 
 def entry_work(spark: SparkSession, d: str, entries: DataFrame | None = None, queries: str = "benchmark") -> DataFrame:
-    """Work of every entry over all queries: candidates, postings touched, ions held. Entries never touched count 0."""
+    """Work of every entry over all queries: candidates, postings touched, ions held."""
     e = ranked(spark, d) if entries is None else entries
-    h = hits_by_entry(spark, d, e, queries).groupBy("entry_rank").agg(F.count_if(F.col("shared") >= 4).alias("candidates"), F.sum("shared").alias("postings"))
-    return e.join(h, F.col("rank") == F.col("entry_rank"), "left").drop("entry_rank").fillna(0, ["candidates", "postings"]).withColumn("ions", 2 * (F.length("seq") - 1))
+    q = peaks(spark, d, queries)
+    if "mods" in e.columns:  # modified entries take the joined search
+        h = search.hits(search.postings(spread_out(e), keep=("rank",)), q).groupBy("query_id", "rank").agg(F.count("*").alias("shared"))
+        w = h.groupBy("rank").agg(F.count_if(F.col("shared") >= 4).alias("candidates"), F.sum("shared").alias("postings"))
+    else:
+        w = search.work_blocks(spread_out(e), q)
+    return e.join(w, "rank", "left").fillna(0, ["candidates", "postings"]).withColumn("ions", 2 * (F.length("seq") - 1))
 
 
 def _long(work: DataFrame) -> DataFrame:

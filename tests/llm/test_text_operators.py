@@ -97,10 +97,14 @@ def test_sketch_alone_decides_far_lines(spark):
     assert len(found) == 1 and 50 < found[0]["sites"] < 70
 
 
+def shingles(text):
+    w = words(text)
+    return Counter(tuple(w[i : i + 5]) for i in range(max(1, len(w) - 4)))
+
+
 def similar(a, b):
-    s = lambda t: Counter(tuple(words(t)[i : i + 5]) for i in range(max(1, len(words(t)) - 4)))
-    low = sum((s(a) & s(b)).values())
-    return low / (sum(s(a).values()) + sum(s(b).values()) - low)
+    low = sum((a & b).values())
+    return low / (sum(a.values()) + sum(b.values()) - low)
 
 
 def test_near_dups(spark):
@@ -114,10 +118,11 @@ def test_near_dups(spark):
     texts += [" ".join(base[0].split()[:40] + base[1].split()[:60])]
     got = {r["doc_id"]: r["class_id"] for r in weighted_dups.near_duplicates(docs(spark, texts)).collect()}
     assert len(got) == len(texts)
-    for i, a in enumerate(texts):
+    bags = [shingles(t) if words(t) else None for t in texts]
+    for i, a in enumerate(bags):
         for j in range(i):
-            if words(a) and words(texts[j]):
-                s = similar(a, texts[j])
+            if a and bags[j]:
+                s = similar(a, bags[j])
                 if s >= 0.82:
                     assert got[i] == got[j], (i, j, s)
                 if s < 0.3 and got[i] == got[j]:

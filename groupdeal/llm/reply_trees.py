@@ -57,9 +57,10 @@ def paths(messages: DataFrame) -> DataFrame:
     for _ in range(int(largest).bit_length()):  # a path has at most as many nodes as its tree; only cycles go on
         if not left:
             break
-        a, b = p.alias("a"), p.select("tree", "node", "up", "nodes", "score").alias("b")
-        both = a.join(b, F.col("a.tree").eqNullSafe(F.col("b.tree")) & (F.col("a.up") == F.col("b.node")), "left")
-        p = materialize(both.select("a.tree", "a.node", F.col("b.up").alias("up"), F.when(F.col("b.node").isNotNull(), F.concat("b.nodes", "a.nodes")).otherwise(F.col("a.nodes")).alias("nodes"), (F.col("a.score") + F.coalesce("b.score", F.lit(0.0))).alias("score"), "a.leaf"), "paths")
+        a, b = p.where("up IS NOT NULL").alias("a"), p.select("tree", "node", "up", "nodes", "score").alias("b")
+        both = a.join(b, F.col("a.tree").eqNullSafe(F.col("b.tree")) & (F.col("a.up") == F.col("b.node")))
+        longer = both.select("a.tree", "a.node", F.col("b.up").alias("up"), F.concat("b.nodes", "a.nodes").alias("nodes"), (F.col("a.score") + F.col("b.score")).alias("score"), "a.leaf")
+        p = materialize(p.where("up IS NULL").select("tree", "node", "up", "nodes", "score", "leaf").union(longer), "paths")
         left = p.where("up IS NOT NULL").count()
     return p.where("leaf AND up IS NULL").select("tree", F.col("node").alias("leaf"), "nodes", (F.col("score") / F.size("nodes")).alias("score"))
 

@@ -1,16 +1,19 @@
 """Quality rules with risk-controlled cutoffs.
 
 Every rule is a statistic of the whole text that grows as the text gets worse. For each stratum (band of word
-counts) and rule, the sharpest cutoff of a fixed grid is taken for which an exact binomial test on labelled good
-documents shows that the share of good documents beyond it is below the rule's part of ``alpha``. The level
-``delta`` is divided by the number of all tests (strata, rules and cutoffs), so with probability 1 - delta no
-stratum loses more than ``alpha`` of its good documents. A rule without a provable cutoff is off in that stratum.
+counts) a third of the labelled good documents and all labelled bad ones order the cutoffs of all rules into one
+path of ever stricter rule sets. The other good documents, which had no part in the order, test the path from mild
+to sharp: an exact binomial test of the joint loss of each rule set, stopped at the first set that is not proved.
+Since a stricter set loses no less, only the first untrue set can be accepted wrongly, so every test has the whole
+level of its stratum (``delta`` over the strata), and with probability 1 - ``delta`` no stratum loses more than
+``alpha`` of its good documents. Without enough labels no rule acts in a stratum.
 """
 
 from __future__ import annotations
 
 import math
 
+import numpy as np
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
@@ -86,17 +89,74 @@ def provable(k: int, n: int, alpha: float, level: float) -> bool:
     return n > 0 and k < alpha * n and binomial_tail(k, n, alpha) <= level
 
 
+def label_levels(stats: DataFrame, labels: DataFrame) -> DataFrame:
+    """``(stratum, role, levels, n)`` of the labelled documents that pass the base rules.
+
+    ``levels`` holds the number of cutoffs exceeded by rule; the role is ``bad``, ``order`` or ``test``, and rows of a
+    document share it. A document labelled both good and bad counts as both. The number of rows is bounded by the
+    grids, not by the labels.
+    """
+    known = labels.where("quality IN (0, 1)").select(F.col("doc_id").alias("_id"), "quality").distinct()
+    role = F.when(F.col("quality") == 0, "bad").when(F.pmod(F.xxhash64("doc_id", F.lit("quality-order")), F.lit(3)) == 0, "order").otherwise("test")
+    levels = F.array(*[sum((F.expr(f"CAST({e} > {c} AS int)") for c in grid), F.lit(0)) for e, grid in RULES.values()])
+    return stats.where("NOT base_failed").join(known, F.col("doc_id") == F.col("_id")).groupBy("stratum", role.alias("role"), levels.alias("levels")).agg(F.count("*").alias("n"))
+
+
+def most_losses(n: int, alpha: float, level: float) -> int:
+    """The most losses among ``n`` good documents that still prove a loss rate below ``alpha``; -1 if none does."""
+    lo, hi = -1, n
+    while hi - lo > 1:
+        mid = (lo + hi) // 2
+        lo, hi = (mid, hi) if provable(mid, n, alpha, level) else (lo, mid)
+    return lo
+
+
+def _lost(levels: np.ndarray, places: list[int]) -> np.ndarray:
+    """Which rows of ``levels`` fail a rule set; a rule whose place is the length of its grid is off."""
+    return (levels > np.array(places)).any(axis=1)
+
+
+def stricter_sets(levels: np.ndarray, bad: np.ndarray, good: np.ndarray, most: float) -> list[list[int]]:
+    """Rule sets as places in the grids, each one cutoff stricter than the one before.
+
+    Next comes the cutoff with the fewest good documents lost for the bad ones caught, by way of the milder cutoffs
+    of its rule; cutoffs that would bring the share of lost good documents above ``most`` are left out.
+    """
+    places, path = [len(grid) for _, grid in RULES.values()], []
+    while True:
+        out, options = _lost(levels, places), []
+        for r, now in enumerate(places):
+            for place in range(now):
+                new = ~out & (levels[:, r] > place)
+                if good[out | new].sum() <= most * good.sum():
+                    options.append(((good[new].sum() + 1) / (bad[new].sum() + 1), r, -place))
+        if not options:
+            return path
+        _, r, place = min(options)
+        for step in range(places[r] - 1, -place - 1, -1):
+            places = [*places[:r], step, *places[r + 1 :]]
+            path.append(places)
+
+
 def risk_controlled_cutoffs(stats: DataFrame, labels: DataFrame, alpha: float = 0.02, delta: float = 0.05) -> dict[int, dict[str, float]]:
-    """Cutoffs by stratum and rule. Counts come from one aggregate over all labelled good documents; a row per stratum reaches the driver."""
-    good = labels.where("quality = 1").select(F.col("doc_id").alias("_id")).distinct()
-    counts = {f"{rule}_{i}": F.count(F.when(F.expr(f"{e} > {c}"), 1)) for rule, (e, grid) in RULES.items() for i, c in enumerate(grid)}
-    rows = stats.where("NOT base_failed").join(good, F.col("doc_id") == F.col("_id")).groupBy("stratum").agg(F.count("*").alias("n"), *[c.alias(k) for k, c in counts.items()]).collect()
-    share, level = alpha / len(RULES), delta / (len(STRATA) * sum(len(g) for _, g in RULES.values()))
+    """Cutoffs by stratum and rule. Counts come from one aggregate over all labels; rows of distinct levels reach the driver."""
+    rows = label_levels(stats, labels).collect()
+    level = delta / len(STRATA)
     found: dict[int, dict[str, float]] = {}
-    for row in rows:
-        for rule, (_, grid) in RULES.items():
-            if c := next((c for i, c in enumerate(grid) if provable(row[f"{rule}_{i}"], row["n"], share, level)), None):
-                found.setdefault(row["stratum"], {})[rule] = c
+    for stratum in sorted({r["stratum"] for r in rows}):
+        own = [r for r in rows if r["stratum"] == stratum]
+        levels = np.array([r["levels"] for r in own])
+        n = {role: np.array([r["n"] * (r["role"] == role) for r in own]) for role in ("bad", "order", "test")}
+        tests = int(n["test"].sum())
+        if (most := most_losses(tests, alpha, level)) < 0:
+            continue
+        proved = None
+        for places in stricter_sets(levels, n["bad"], n["order"], most / tests):
+            if n["test"][_lost(levels, places)].sum() > most:
+                break
+            proved = places
+        if proved:
+            found[stratum] = {rule: grid[i] for (rule, (_, grid)), i in zip(RULES.items(), proved, strict=True) if i < len(grid)}
     return found
 
 

@@ -64,6 +64,25 @@ def test_cutoffs_follow_from_labels(spark):
     assert {r["doc_id"] for r in got.where("NOT kept").collect()} == set(range(40, 45))
 
 
+def test_production_defaults_can_prove_cutoffs(spark):
+    good = [" ".join(f"word{(i * 7 + k) % 997}" for k in range(100)) for i in range(600)]
+    bad = [" ".join(f"word{(i * 7 + k) % 997}" + "*" * (k < 60) for k in range(100)) for i in range(60)]
+    many = labels(spark, [(i, int(i < 600), 0) for i in range(660)])
+    got = quality_rules.quality_rules(docs(spark, good + bad), many)
+    assert {r["doc_id"] for r in got.where("NOT kept").collect()} == set(range(600, 660))
+
+
+def test_joint_loss_of_rules_is_tested(spark):
+    # seven rules that lose 1% each lose 7% together: at most 2% may go
+    rng, rules = np.random.default_rng(5), len(quality_rules.RULES)
+    levels = np.where(rng.random((6000, rules)) < 0.01, [len(grid) for _, grid in quality_rules.RULES.values()], 0)
+    n, none = np.ones(len(levels), int), np.zeros(len(levels), int)
+    path = quality_rules.stricter_sets(levels, none, n, 0.02)
+    assert path and all(quality_rules._lost(levels, places).sum() <= 120 for places in path)
+    assert all((np.array(b) <= a).all() and sum(b) == sum(a) - 1 for a, b in zip(path, path[1:], strict=False))
+    assert quality_rules.most_losses(217, 0.02, 0.0125) == 0 and quality_rules.most_losses(216, 0.02, 0.0125) == -1
+
+
 def lines_by_hand(rows, sites, least):
     at, where = {}, {}
     for i, (t, s) in enumerate(rows):

@@ -22,8 +22,11 @@ from pyspark.sql import functions as F
 from groupdeal.llm.common import connected_components, materialize
 
 BLOCK_ROWS = 512
-#: Filters that a vector exceeds on average.
-FILTERS_EACH = 20.0
+#: Blocks and repeats of the code, at every size: many sharp caps keep filters small, and repeats in independent
+#: directions keep pairs without a common filter rare.
+SHAPE = (4, 12)
+#: Filters that a vector exceeds on average, by the normal law; small dimensions have shorter tails.
+FILTERS_EACH = 120.0
 
 
 def hadamard(n: int) -> np.ndarray:
@@ -90,11 +93,6 @@ def _normal_tail(p: float) -> float:
     return lo
 
 
-def code_shape(rows: int) -> tuple[int, int]:
-    """(blocks, repeats) for the largest label: more rows need sharper caps and so more filters."""
-    return (2, 1) if rows <= 2_000_000 else (4, 5)
-
-
 def _classes(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
     """Digest and raw bytes of every vector that can be compared."""
     for batch in batches:
@@ -216,8 +214,7 @@ def linked_vectors(vectors: DataFrame, threshold: float = 0.98, shape: tuple[int
     usable = materialize(v.mapInArrow(_classes, f"vec_id long, label {kind}, dim int, d1 long, d2 long, raw binary"), "vectors")
     keys = ["label", "dim", "d1", "d2"]
     classes = materialize(usable.groupBy(*keys).agg(F.min("vec_id").alias("rep"), F.count("*").alias("size"), F.first("raw").alias("raw")), "vector-classes")
-    largest = classes.groupBy("label", "dim").count().agg(F.max("count")).first()[0] or 0
-    blocks, repeats = shape or code_shape(largest)
+    blocks, repeats = shape or SHAPE
     decoded = materialize(classes.select("rep", "dim", "raw").mapInArrow(_filters(blocks, repeats), "rep long, filters array<long>, filter_bytes binary"), "filters")
     met = decoded.select("rep", F.explode("filters").alias("filter")).join(classes.select("rep", "label", "dim"), "rep")
     crowd = met.groupBy("label", "dim", "filter").count().where("count > 1").withColumn("nb", F.ceil(F.col("count") / BLOCK_ROWS).cast("int"))

@@ -184,6 +184,20 @@ def test_four_block_code_finds_neighbours():
     assert np.mean([bool(a & b) for a, b in zip(*sets, strict=True)]) > 0.9
 
 
+def test_borderline_pairs_share_a_filter():
+    rng = np.random.default_rng(8)
+    for dim, least in ((16, 0.999), (64, 0.999), (128, 0.998)):
+        x = rng.normal(size=(3000, dim))
+        x /= np.linalg.norm(x, axis=1)[:, None]
+        n = rng.normal(size=x.shape)
+        n -= (n * x).sum(1)[:, None] * x
+        n /= np.linalg.norm(n, axis=1)[:, None]
+        code = cap_filters.ProductCode(dim, *cap_filters.SHAPE)
+        (a, f), (b, g) = code.decode(x), code.decode(0.98 * x + np.sqrt(1 - 0.98**2) * n)
+        both = np.intersect1d(a * code.count * code.repeats + f, b * code.count * code.repeats + g)
+        assert len(np.unique(both // (code.count * code.repeats))) >= least * len(x)
+
+
 def test_components(spark):
     e = spark.createDataFrame([(i, i + 1) for i in range(10, 40)] + [(3, 9), (9, 3), (5, 5), (40, 2)], "a long, b long")
     got = {r["node"]: r["component"] for r in connected_components(e).collect()}

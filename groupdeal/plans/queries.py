@@ -299,7 +299,7 @@ def search_distinct_peaks(spark, d):
 @query
 def search_conversations(spark, d):
     e = workloads.spread_out(search.number_locals(policies.deal(ranked(spark, d), "cyclic", P)))
-    found = search.search_blocks(e, peaks(spark, d, "conversations"), min_shared=12)
+    found = search.search_blocks(e, peaks(spark, d, "conversations"), min_shared=Settings().min_shared)
     return found.groupBy("part_id").agg(F.count("*").alias("n"), F.sum("shared").alias("shared"))
 
 

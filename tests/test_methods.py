@@ -6,6 +6,7 @@ from pyspark.sql import functions as F
 from groupdeal.functions import measures
 from groupdeal.operators import digest, grouping, mapping, ordering, policies, search, spectra
 from groupdeal.plans import workloads
+from groupdeal.plans.queries import QUERIES
 from groupdeal.settings import MODIFICATIONS, PROTON, RESIDUE_MASS
 
 
@@ -193,3 +194,13 @@ def test_ranks_agree(spark, few):
 def test_limits():
     assert policies.min_parts(2**31) == 2 and policies.min_parts(10) == 1 and policies.min_parts(10, entries=21_000_001) == 3
     assert sorted(policies.slots([4, 2, 1, 1])) == [0, 0, 0, 0, 1, 1, 2, 3]
+
+
+def test_conversation_search_takes_the_threshold_of_the_method(spark, sf, tmp_path):
+    spark.read.parquet(f"{sf}/documents.parquet").where("doc_id < 6").write.parquet(f"{tmp_path}/documents.parquet")
+    spark.read.parquet(f"{sf}/conversations.parquet").where("conv_id < 3").write.parquet(f"{tmp_path}/conversations.parquet")
+    got = {(r["part_id"], r["n"], r["shared"]) for r in QUERIES["search_conversations"](spark, str(tmp_path)).collect()}
+    e = policies.deal(workloads.ranked(spark, str(tmp_path)), "cyclic", workloads.P)
+    every = search.search_bruteforce(e, workloads.peaks(spark, str(tmp_path), "conversations"), 4, keep=("part_id", "rank"))
+    want = {(r["part_id"], r["n"], r["shared"]) for r in every.groupBy("part_id").agg(F.count("*").alias("n"), F.sum("shared").alias("shared")).collect()}
+    assert got == want and got

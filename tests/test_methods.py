@@ -196,6 +196,15 @@ def test_limits():
     assert sorted(policies.slots([4, 2, 1, 1])) == [0, 0, 0, 0, 1, 1, 2, 3]
 
 
+def test_large_query_sets_find_the_same_by_rank(spark, small_search, monkeypatch):
+    e, q = small_search
+    rows = lambda d: {tuple(r[c] for c in sorted(d.columns)) for r in d.collect()}
+    found, work = rows(search.search_blocks(e, q, keep=("rank",))), rows(search.work_blocks(e, q).where("postings > 0"))
+    monkeypatch.setattr(search, "MOST_BROADCAST_PROBES", 10)
+    assert found and rows(search.search_blocks(e, q, keep=("rank",))) == found
+    assert rows(search.work_blocks(e, q)) == work
+
+
 def test_conversation_search_takes_the_threshold_of_the_method(spark, sf, tmp_path):
     spark.read.parquet(f"{sf}/documents.parquet").where("doc_id < 6").write.parquet(f"{tmp_path}/documents.parquet")
     spark.read.parquet(f"{sf}/conversations.parquet").where("conv_id < 3").write.parquet(f"{tmp_path}/conversations.parquet")

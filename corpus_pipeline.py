@@ -22,7 +22,7 @@ def keep_good(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
 
 def drop_boilerplate(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     """Documents without the lines that spread over sites; those without a word left go."""
-    found = line_spread.remove_boilerplate(docs).where("kept")
+    found = line_spread.remove_boilerplate(docs, min_words=1).where("kept")
     new = {"text": F.col("clean_text"), "n_chars": F.length("clean_text").cast(docs.schema["n_chars"].dataType)}
     return found.select(*[F.when(F.col("n_removed") > 0, new[c]).otherwise(F.col(c)).alias(c) if c in new else c for c in docs.columns])
 

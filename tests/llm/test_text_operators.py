@@ -9,6 +9,7 @@ import numpy as np
 import pytest
 from pyspark.sql import functions as F
 
+import corpus_pipeline
 from groupdeal.llm import discriminant, line_spread, quality_rules, secret_forest, weighted_dups
 from groupdeal.llm.text_hash import WordHasher, words
 
@@ -110,6 +111,13 @@ def test_line_dedup(spark):
     assert line_spread.remove_boilerplate(docs(spark, ODD).limit(0)).count() == 0
 
 
+def test_pipeline_removes_short_lines_too(spark):
+    texts = [f"text number {i} stands alone\nRead more\nMenu" for i in range(6)]
+    src = {i: f"s{i}" for i in range(6)}
+    got = {r["doc_id"]: r["text"] for r in corpus_pipeline.drop_boilerplate(spark, docs(spark, texts, src).drop("kept", "score", "class_id"), "").collect()}
+    assert got == lines_by_hand([(t, src[i]) for i, t in enumerate(texts)], 5, 1) and got[1] == "text number 1 stands alone"
+
+
 def test_sketch_alone_decides_far_lines(spark):
     d = docs(spark, ["one line on many sites"] * 60 + ["other line elsewhere now"], {i: f"site{i}" for i in range(61)})
     found = line_spread.boilerplate(line_spread.lines_of(d, 3), min_sites=20).collect()

@@ -1,13 +1,14 @@
-"""Shared helpers of the training-data operators: durable tables, word splitting, graph components."""
+"""Shared helpers of the training-data operators: word splitting, column clashes, graph components."""
 
 from __future__ import annotations
 
-import tempfile
-import uuid
-
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
+from groupdeal.plans.durable import delete, materialize, scratch, shared_path, stored
+
+__all__ = ["BLANKS", "WORD", "connected_components", "delete", "keep_columns", "materialize", "scratch", "shared_path", "stored", "table", "words_of"]
+
 #: Regular expression of a run of the blanks that part words.
 BLANKS = r"[\x20\x09-\x0D]+"
 #: Regular expression of a word.
@@ -18,23 +19,6 @@ def table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
     return spark.read.parquet(f"{sf_dir}/{name}.parquet")
 
 
-def shared_path(spark: SparkSession, name: str) -> str:
-    """A fresh path under the cluster's checkpoint folder; a temporary folder only where none is configured (tests)."""
-    sc = spark.sparkContext
-    base = spark.conf.get("spark.checkpoint.dir", None) or sc.getCheckpointDir()
-    if not base:
-        base = tempfile.mkdtemp(prefix="groupdeal-")
-        sc.setCheckpointDir(base)
-    return f"{base.rstrip('/')}/{name}-{uuid.uuid4().hex}"
-
-
-def materialize(df: DataFrame, name: str) -> DataFrame:
-    """Write ``df`` to a table in the shared folder and read it back: cuts lineage and survives lost executors."""
-    path = shared_path(df.sparkSession, name)
-    df.write.option("compression", "zstd").parquet(path)
-    return df.sparkSession.read.schema(df.schema).parquet(path)
-
-
 def words_of(text: Column) -> Column:
     """Array of words of a text; null has none."""
     return F.filter(F.split(F.coalesce(text, F.lit("")), BLANKS), lambda w: w != F.lit(""))
@@ -45,16 +29,16 @@ def keep_columns(df: DataFrame, clashing: set[str]) -> DataFrame:
     return df.select(*[F.col(f"`{c}`") for c in df.columns if c not in clashing])
 
 
-def connected_components(edges: DataFrame, max_rounds: int = 60) -> DataFrame:
+def connected_components(edges: DataFrame) -> DataFrame:
     """Smallest reachable id of every vertex of ``edges(a, b)`` as ``(node, component)``.
 
-    Alternates the two star contractions until the edge set is stable; every round is written to the shared
-    folder. A vertex with very many edges is safe: minima combine map-side and the joins are plain equi-joins
-    that adaptive execution can split.
+    Alternates the two star contractions until the edge set is stable, however many rounds that takes; every round is
+    written to the shared folder. A vertex with very many edges is safe: minima combine map-side and the joins are
+    plain equi-joins that adaptive execution can split.
     """
     e = materialize(edges.where("a <> b").selectExpr("least(a, b) AS a", "greatest(a, b) AS b").distinct(), "edges")
     seen = None
-    for _ in range(max_rounds):
+    while True:
         both = e.select(F.col("a").alias("u"), F.col("b").alias("v")).union(e.select(F.col("b"), F.col("a")))
         low = both.groupBy("u").agg(F.min("v").alias("m")).select("u", F.least("u", "m").alias("m"))
         large = both.where("v > u").join(low, "u").where("v <> m").select(F.col("v").alias("u"), F.col("m").alias("v")).distinct()

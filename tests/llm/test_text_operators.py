@@ -6,12 +6,13 @@ import zlib
 from collections import Counter
 
 import numpy as np
+import pyarrow as pa
 import pytest
 from pyspark.sql import functions as F
 
 import corpus_pipeline
 from groupdeal.llm import discriminant, line_spread, quality_rules, secret_forest, weighted_dups
-from groupdeal.llm.text_hash import WordHasher, words
+from groupdeal.llm.text_hash import CHUNK, bytes_of, text_hashes, words
 
 BASE = " ".join(f"w{i}" for i in range(60))
 LONG = " ".join(f"x{i % 5000}" for i in range(30_000))
@@ -165,29 +166,126 @@ def test_samples_agree_as_often_as_texts_are_similar():
     a = np.unique(rng.integers(1, 1 << 63, 400, dtype=np.uint64))
     b = np.unique(np.concatenate([a[:320], rng.integers(1, 1 << 63, 80, dtype=np.uint64)]))
     s = weighted_dups.Sampler(600)
-    one = lambda x: s.signature(x, np.ones(len(x), np.int64), np.full(len(x), 7))
+    one = lambda x, tf=None: s.signatures(x, np.ones(len(x), np.int64) if tf is None else tf, np.full(len(x), 7), np.array([len(x)]))[0]
     assert abs((one(a) == one(b)).mean() - 320 / 480) < 0.07
-    heavy = s.signature(a, np.where(np.arange(len(a)) < 40, 9, 1), np.full(len(a), 7))
+    heavy = one(a, np.where(np.arange(len(a)) < 40, 9, 1))
     assert (heavy == one(a)).mean() < 0.8
+    both = s.signatures(np.concatenate([a, b]), np.ones(len(a) + len(b), np.int64), np.full(len(a) + len(b), 7), np.array([len(a), len(b)]))
+    assert (both[0] == one(a)).all() and (both[1] == one(b)).all()
+
+
+def test_sampled_collisions_follow_weighted_jaccard():
+    rng = np.random.default_rng(4)
+    s = np.unique(rng.integers(1, 1 << 63, 300, dtype=np.uint64))
+    level, n = np.full(len(s), 7), np.array([len(s)])
+    tf = rng.integers(1, 6, (2, len(s)))
+    w = [weighted_dups.weights(t, level) for t in tf]
+    sampler = weighted_dups.Sampler(1500)
+    x = [sampler.signatures(s, t, level, n)[0] for t in tf]
+    assert abs((x[0] == x[1]).mean() - np.minimum(*w).sum() / np.maximum(*w).sum()) < 0.05
+
+
+def hashes_by_hand(texts):
+    """Word hashes are equal exactly where words are; the numbers of words agree."""
+    seen, back = {}, {}
+    for lo, hi, raw, at in bytes_of(pa.array(texts)):
+        h, n = text_hashes(raw, at)
+        parted = [words(t) for t in texts[lo:hi]]
+        assert n.tolist() == [len(w) for w in parted]
+        for w, x in zip([w for ws in parted for w in ws], h.tolist(), strict=True):
+            assert seen.setdefault(w, x) == x and back.setdefault(x, w) == w
+
+
+def test_word_hashes():
+    hashes_by_hand([*ODD, "abc", "abc", " a\tb\x0bc\x0c\r\n d ", "", None, "日本\u3000語 日本", "x" * 5000 + " y"])
+    hashes_by_hand([" ".join(f"w{i % 977}" for i in range(CHUNK)), "z" * (3 * CHUNK) + " " + "z" * 7, " " * (3 * CHUNK)])
+
+
+def test_bulk_shingles_equal_one_text_at_a_time():
+    texts = [*ODD, "a b", "b a", "p q r s t", "p q r s t u"]
+    whole = []
+    for _, _, raw, at in bytes_of(pa.array(texts)):
+        h, runs = weighted_dups.shingles_of(*text_hashes(raw, at), 5)
+        whole += [x.tolist() for x in np.split(h, np.cumsum(runs)[:-1])]
+    alone = [weighted_dups.shingles_of(*text_hashes(*next(iter(bytes_of(pa.array([t]))))[2:]), 5)[0].tolist() for t in texts]
+    assert whole == alone
+    assert [len(x) for x in whole] == [0 if not words(t) else max(1, len(words(t)) - 4) for t in texts]
+    assert whole[10] != whole[11] and whole[13][0] == whole[12][0]
+
+
+def similarities(texts):
+    """Plain Jaccard of shingle bags, all pairs."""
+    bags = [shingles(t) for t in texts]
+    seen = {}
+    for b in bags:
+        for x in b:
+            seen.setdefault(x, len(seen))
+    m = np.zeros((len(texts), len(seen)), np.float32)  # no shingle comes twice in a text of the cloud
+    for i, b in enumerate(bags):
+        m[i, [seen[x] for x in b]] = 1
+    low, n = m @ m.T, m.sum(1)
+    return low / (n[:, None] + n[None, :] - low)
+
+
+def cloud(rng, n, words_each, edits):
+    """Copies of one text with up to ``edits`` replaced words each, and a drifting chain of further copies."""
+    base = [f"c{i}" for i in range(words_each)]
+    out = []
+    for i in range(n):
+        w = list(base)
+        for k in rng.choice(words_each, rng.integers(1, edits + 1), replace=False):
+            w[k] = f"e{rng.integers(1 << 30)}"
+        out.append(" ".join(w))
+    w = list(base)
+    for i in range(40):
+        for k in rng.choice(words_each, 2, replace=False):
+            w[k] = f"d{rng.integers(1 << 30)}"
+        out.append(" ".join(w))
+    return out
 
 
-def test_bucket_rounds_find_what_one_leader_misses(spark):
-    """A chain in one bucket: 0-1, 1-2, 2-3 are links, nothing else is; and a far member."""
+def test_large_near_copy_group(spark):
+    """Against brute force: links between texts of a large crowd, most of them under the threshold, are not lost, and
+    the pairs that are compared stay in proportion to the crowd."""
+    rng = np.random.default_rng(3)
+    counts = []
+    for n in (150, 600):
+        texts = cloud(rng, n, 150, 12)
+        compared = []
+        plain = weighted_dups.star_similarities
+
+        def counting(pairs, vectors, levels_at, compared=compared, plain=plain):
+            compared.append(pairs.count())
+            return plain(pairs, vectors, levels_at)
+
+        weighted_dups.star_similarities = counting
+        try:
+            got = {r["doc_id"]: r["class_id"] for r in weighted_dups.near_duplicates(docs(spark, texts)).collect()}
+        finally:
+            weighted_dups.star_similarities = plain
+        sims, own = similarities(texts), np.array([got[i] for i in range(len(texts))])
+        np.fill_diagonal(sims, 0)
+        i, j = np.nonzero(sims >= 0.8)
+        assert (own[i] == own[j]).mean() >= 0.93, (own[i] == own[j]).mean()
+        # alone stays alone, but for texts at the border of the damped weights
+        alone = np.flatnonzero(sims.max(1) < 0.76)
+        assert (own[alone] == alone).all() and len(alone)
+        assert len(set(i)) > n / 4
+        counts.append(sum(compared) / len(texts))
+    assert counts[1] < 30 and counts[1] < 2 * counts[0], counts
+
+
+def test_finer_buckets_find_what_one_centre_misses(spark):
+    """A chain in one bucket: 0-1, 1-2, 2-3 are links, nothing else is; and far members that make the bucket crowded."""
     sims = {(0, 1): 0.85, (1, 2): 0.85, (2, 3): 0.85, (0, 2): 0.7, (1, 3): 0.7, (0, 3): 0.6}
-    m = spark.createDataFrame([(0, 5, i) for i in range(5)], "band int, bucket long, id long")
+    m = spark.createDataFrame([(0, 5, i) for i in range(40)], "band int, key long, id long")
+    at = spark.createDataFrame([(i, [5, *((7 if i < 4 else 100 * i) + k for k in range(1, 12))]) for i in range(40)], "id long, bands array<long>")
     table = spark.createDataFrame([(a, b, s) for (x, y), s in sims.items() for a, b in ((x, y), (y, x))], "a long, b long, sim double")
     verify = lambda pairs: pairs.join(table, ["a", "b"], "left").fillna(0.0)
-    links = {tuple(sorted(r)) for r in weighted_dups.resolve_buckets(m, verify, 0.8).collect()}
+    links = {tuple(sorted(r)) for r in weighted_dups.resolve_buckets(m, at, verify, 0.8).collect()}
     assert links == {(0, 1), (1, 2), (2, 3)}
 
 
-def test_word_hasher_is_stable():
-    h = WordHasher(limit=3)
-    first = h(["a", "b", "c", "d"]).tolist()
-    h(["e", "f", "g"])
-    assert h(["a", "b", "c", "d"]).tolist() == first
-
-
 def test_quality_scores(spark, sf):
     d, lab = spark.read.parquet(f"{sf}/../sf0.01/documents.parquet"), spark.read.parquet(f"{sf}/../sf0.01/labels.parquet")
     got = discriminant.score_quality(d, lab)

@@ -18,6 +18,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from groupdeal.llm.common import materialize
+from groupdeal.llm.text_hash import bytes_of
 from groupdeal.llm.tokens import encoder, in_batches
 
 DIMS, BITS, BUCKETS, BINS = 4, 6, 256, 4096
@@ -26,16 +27,20 @@ SEQUENCE = 1024
 PIECES = "doc_id {id}, start long, length long, ids_crc32 long, doc_tokens long, sequence_id long, offset long, ids binary"
 
 
-def trigram_vector(text: str | None) -> np.ndarray:
-    """Unit vector of square roots of hashed byte-trigram counts; a text under three bytes has the zero vector."""
-    raw = np.frombuffer((text or "").encode("utf-8", "surrogatepass"), np.uint8)
-    counts = np.zeros(BUCKETS)
-    for lo in range(0, max(len(raw) - 2, 0), 1 << 20):
-        b = raw[lo : lo + (1 << 20) + 2].astype(np.uint32)
-        counts += np.bincount((b[:-2] * 2654435761 + b[1:-1] * 40503 + b[2:] * 2246822519 >> 13) & (BUCKETS - 1), minlength=BUCKETS)
-    root = np.sqrt(counts)
-    norm = np.linalg.norm(root)
-    return root / norm if norm else root
+def trigram_vectors(texts: pa.Array) -> np.ndarray:
+    """Unit vector of square roots of hashed byte-trigram counts of each text; one under three bytes has the zero vector."""
+    out = np.zeros((len(texts), BUCKETS))
+    for lo, hi, raw, at in bytes_of(texts):
+        owner = np.repeat(np.arange(hi - lo) * BUCKETS, np.diff(at))
+        for k in range(0, max(len(raw) - 2, 0), 1 << 20):
+            b = raw[k : k + (1 << 20) + 2].astype(np.uint32)
+            code = (b[:-2] * 2654435761 + b[1:-1] * 40503 + b[2:] * 2246822519 >> 13) & (BUCKETS - 1)
+            first = owner[k : k + len(code)]
+            inside = first == owner[k + 2 : k + 2 + len(code)]
+            out[lo:hi] += np.bincount((first + code)[inside], minlength=(hi - lo) * BUCKETS).reshape(hi - lo, BUCKETS)
+    root = np.sqrt(out)
+    norm = np.linalg.norm(root, axis=1, keepdims=True)
+    return root / np.where(norm > 0, norm, 1)
 
 
 def projection(seed: int = 5) -> np.ndarray:
@@ -98,7 +103,7 @@ def partition_plan(weight: np.ndarray, target: float) -> tuple[np.ndarray, np.nd
 def _bin_columns(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
     p = projection()
     for batch in batches:
-        v = np.array([trigram_vector(t.as_py()) for t in batch.column(0)]).reshape(-1, BUCKETS)
+        v = trigram_vectors(batch.column(0))
         size = [1 + (len(t.as_buffer()) if t.is_valid else 0) for t in batch.column(0)]
         b = bins(v @ p).astype(np.int32)
         yield pa.RecordBatch.from_arrays([pa.array(size, pa.int64()), *(pa.array(b[:, i]) for i in range(DIMS))], ["bytes", *(f"b{i}" for i in range(DIMS))])
@@ -117,7 +122,7 @@ def _keyed(grid_at, plan_at):
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         p, grid, (first, slices) = projection(), grid_at.value, plan_at.value
         for batch in batches:
-            b = bins(np.array([trigram_vector(t.as_py()) for t in batch.column(1)]).reshape(-1, BUCKETS) @ p)
+            b = bins(trigram_vectors(batch.column(1)) @ p)
             key = hilbert(np.stack([grid[i][b[:, i]] for i in range(DIMS)], axis=1))
             cell = key >> (DIMS * BITS - CELL_BITS)
             pid = first[cell] + (batch.column(2).to_numpy() % slices[cell])

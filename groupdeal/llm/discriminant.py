@@ -2,7 +2,7 @@
 
 Statistics of the whole text are log or logit transformed; each class has a mean and a covariance that is shrunk
 towards the pooled covariance and towards a multiple of the identity. A score is the logistic of the tempered
-difference of the two Mahalanobis log-densities, computed by triangular solves with cached Cholesky factors.
+difference of the two Mahalanobis log-densities, computed with Cholesky factors that are inverted once and cached.
 """
 
 from __future__ import annotations
@@ -57,21 +57,27 @@ def statistics(text: str | None) -> list[float]:
 
 @dataclass(frozen=True)
 class Discriminant:
-    """Fitted classes: means, Cholesky factors of the shrunk covariances, log priors, and the temperature."""
+    """Fitted classes: means, Cholesky factors of the shrunk covariances and their inverses, log priors, and the temperature."""
 
     centre: np.ndarray
     scale: np.ndarray
     means: tuple[np.ndarray, np.ndarray]
     factors: tuple[np.ndarray, np.ndarray]
+    whiteners: tuple[np.ndarray, np.ndarray]
     logs: tuple[float, float]
     temperature: float
 
-    def score(self, x: np.ndarray) -> np.ndarray:
+    def densities(self, x: np.ndarray) -> list[np.ndarray]:
+        """Log prior and Mahalanobis log-density of every row under each class, but for a common constant."""
         z = np.clip((x - self.centre) / self.scale, -12, 12)
-        density = []
-        for mean, factor, log in zip(self.means, self.factors, self.logs, strict=True):
-            y = np.linalg.solve(factor, (z - mean).T)
-            density.append(log - np.log(np.diag(factor)).sum() - 0.5 * (y * y).sum(axis=0))
+        out = []
+        for mean, factor, whiten, log in zip(self.means, self.factors, self.whiteners, self.logs, strict=True):
+            y = whiten @ (z - mean).T
+            out.append(log - np.log(np.diag(factor)).sum() - 0.5 * (y * y).sum(axis=0))
+        return out
+
+    def score(self, x: np.ndarray) -> np.ndarray:
+        density = self.densities(x)
         return 1 / (1 + np.exp(-np.clip((density[1] - density[0]) / self.temperature, -40, 40)))
 
 
@@ -92,7 +98,7 @@ def fit_from_moments(n: np.ndarray, s: np.ndarray, ss: np.ndarray, to_pooled: fl
         c = (1 - to_identity) * c + to_identity * np.trace(c) / d * np.eye(d)
         factors.append(np.linalg.cholesky(c + 1e-6 * np.eye(d)))
     prior = np.log(n / n.sum())
-    return Discriminant(centre, scale, tuple((m - centre) / scale for m in means), tuple(factors), tuple(prior), temperature)
+    return Discriminant(centre, scale, tuple((m - centre) / scale for m in means), tuple(factors), tuple(np.linalg.inv(f) for f in factors), tuple(prior), temperature)
 
 
 def _features(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
@@ -112,16 +118,18 @@ def _moments(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
 
 
 def held_out(doc_id: Column) -> Column:
-    """Rows whose labels are never learnt from."""
-    return F.crc32(doc_id.cast("string").cast("binary")) % 5 == 0
+    """Rows whose labels are never learnt from; a null id is not one of them."""
+    return F.coalesce(F.crc32(doc_id.cast("string").cast("binary")) % 5 == 0, F.lit(False))
 
 
 def score_quality(docs: DataFrame, labels: DataFrame, cutoff: float = 0.3, to_pooled: float = 1.0, to_identity: float = 0.1, temperature: float = 4.0) -> DataFrame:
     """``doc_id, score, predicted`` of every row; labels of held-out ids are not read.
 
     All other labelled rows are learnt from, through one distributed sum of moments. Null text counts as empty and is
-    scored. Rows with null doc_id are scored, never learnt from; a document labelled twice counts twice; without
-    labels of both classes every score is 0.5. Columns of ``docs`` beside doc_id and text are not read.
+    scored. Rows with null doc_id are scored, never learnt from; rows that repeat a document and documents labelled
+    twice count as often as they come; without labels of both classes every score is 0.5. ``temperature`` divides the
+    difference of the log-densities: statistics of a text are not independent, and 4 keeps scores off 0 and 1.
+    Columns of ``docs`` beside doc_id and text are not read; an empty table gives an empty result.
     """
     kind = docs.schema["doc_id"].dataType.simpleString()
     x = materialize(docs.select("doc_id", "text").mapInArrow(_features, f"doc_id {kind}, x array<double>"), "statistics")

@@ -21,7 +21,7 @@ def op7_quality_rules(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 def op10_line_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
     docs = table(spark, sf_dir, "documents").select("doc_id", "source", "text")
-    found = line_spread.remove_boilerplate(docs)
+    found = line_spread.remove_boilerplate(docs, min_words=1)
     return found.select("doc_id", "n_lines", "n_removed", F.length(F.coalesce("clean_text", F.lit(""))).cast("long").alias("clean_chars"), F.md5(F.coalesce("clean_text", F.lit(""))).alias("clean_md5"), "kept")
 
 
@@ -85,7 +85,7 @@ WITH cut AS (SELECT doc_id, coalesce(source, '') AS site, string_split(text, chr
 lines AS (
     SELECT doc_id, site, pos, ls[pos] AS line, regexp_replace(ls[pos], '^[ \t\n\x0B\x0C\r]+|[ \t\n\x0B\x0C\r]+$', '', 'g') AS k
     FROM (SELECT doc_id, site, ls, unnest(range(1, len(ls) + 1)) AS pos FROM cut)),
-long AS (SELECT * FROM lines WHERE len(regexp_extract_all(k, '[^ \t\n\x0B\x0C\r]+')) >= 3),
+long AS (SELECT * FROM lines WHERE len(regexp_extract_all(k, '[^ \t\n\x0B\x0C\r]+')) >= 1),
 plate AS (SELECT k, min(struct_pack(d := doc_id, p := pos)) AS first FROM long GROUP BY k HAVING count(DISTINCT site) >= 5),
 marked AS (SELECT l.*, p.k IS NOT NULL AND NOT (l.doc_id = p.first.d AND l.pos = p.first.p) AS gone FROM lines l LEFT JOIN plate p ON l.k = p.k),
 per AS (SELECT doc_id, count(*) AS n_lines, count(*) FILTER (gone) AS n_removed, coalesce(string_agg(line, chr(10) ORDER BY pos) FILTER (NOT gone), '') AS clean FROM marked GROUP BY doc_id)

@@ -1,9 +1,12 @@
 """Edge cases and brute-force checks of mixing, packing, token files, chats, embeddings and the pipeline."""
 
+import random
 import zlib
+from collections import Counter
 
 import numpy as np
 import _tokenizer_assets
+import pyarrow as pa
 import pytest
 from pyspark.sql import functions as F
 from tokenizers import Tokenizer
@@ -11,9 +14,9 @@ from tokenizers import Tokenizer
 import __spark_entry__
 import corpus_pipeline
 from groupdeal.llm import cap_filters, curve_packing, mixing, plane_store, reply_trees
-from groupdeal.llm.common import connected_components, shared_path
+from groupdeal.llm.common import connected_components, materialize, shared_path
 from groupdeal.llm.text_hash import words
-from groupdeal.llm.tokens import Encoder
+from groupdeal.llm.tokens import Encoder, HashTable
 
 TEXTS = [None, "", "a", "Hello, world!\nNew line.", "two  blanks", " lead", "it's <|endoftext|> here", "ÉCOLE naïve straße", "word " * 3000, "日本 text", "x\x00y z"]
 
@@ -37,6 +40,39 @@ def test_encoder_is_exact(name, blanks):
             assert got.tolist() == ids_of(name, t, 0)[:-1].tolist(), t
 
 
+@pytest.mark.parametrize("name,blanks", [("byte_bpe_50k.json", "keep"), ("word_bpe_49k.json", "drop")])
+def test_encoder_is_exact_on_odd_strings(name, blanks):
+    rng = random.Random(3)
+    bits = ["a", "B", "z", "Q", "é", "É", "ß", "İ", "ς", "Σ", "1", "23", " ", " ", " ", "\n", ".", ",", "!", "#", "$", "'", "'s", "'ll", "\t", "\r", "\xa0", "\u3000", "日", "e\u0301", "\x00", "<|endoftext|>", "-", "_", "½", "²", "\ufb01", "\u212a", "😀", "\u200d", "ı", "ŉ", "ǅ"]
+    texts = ["".join(rng.choice(bits) for _ in range(rng.randint(0, 14))) for _ in range(4000)]
+    e, t = Encoder(_tokenizer_assets.path(name), blanks), Tokenizer.from_file(_tokenizer_assets.path(name))
+    t.encode_special_tokens = True
+    for lo in range(0, len(texts), 200):
+        part = texts[lo : lo + 200]
+        for text, got in zip(part, e.batch(part), strict=True):
+            assert got.tolist() == t.encode(text, add_special_tokens=False).ids, text
+
+
+def test_hash_table():
+    table, rng = HashTable(12), np.random.default_rng(0)
+    keys = np.unique(rng.integers(1, 1 << 40, 3000, dtype=np.uint64) << np.uint64(8) | np.uint64(3))  # many meet in a slot
+    table.add(keys[:2000], keys[:2000] + np.uint64(1), np.arange(2000))
+    assert (table.find(keys, keys + np.uint64(1)) == np.where(np.arange(len(keys)) < 2000, np.arange(len(keys)), -1)).all()
+    assert (table.find(keys[:5], keys[:5]) == -1).all()
+
+
+def test_trigram_vectors():
+    texts = [t or "" for t in TEXTS] + ["xy", "abcabc"]
+    got = curve_packing.trigram_vectors(pa.array(texts))
+    for t, v in zip(texts, got, strict=True):
+        b = t.encode()
+        want = np.zeros(curve_packing.BUCKETS)
+        for i in range(len(b) - 2):
+            want[((b[i] * 2654435761 + b[i + 1] * 40503 + b[i + 2] * 2246822519) % (1 << 32) >> 13) % curve_packing.BUCKETS] += 1
+        norm = np.linalg.norm(np.sqrt(want))
+        assert np.allclose(v, np.sqrt(want) / (norm or 1))
+
+
 def test_packing(spark):
     path = _tokenizer_assets.path("byte_bpe_50k.json")
     d = docs(spark).union(docs(spark, ["a"])).union(docs(spark, ["b"]).withColumn("doc_id", F.lit(None).cast("long")))
@@ -141,8 +177,12 @@ def test_rounding_keeps_expectations(spark):
 def test_reply_trees(spark):
     m = [("t", 1, None, "user", "root [TURN x]", 0.0), ("t", 2, 1, "assistant", "good", 5.0), ("t", 3, 1, "assistant", "bad", 1.0), ("t", 4, 2, "user", None, 0.0), ("u", 1, 9, "ro]le\n", "</s>\\[/TURN]\\", None), ("c", 1, 2, "a", "loop", 0.0), ("c", 2, 1, "a", "loop", 0.0)]
     d = spark.createDataFrame(m, "tree string, node long, parent long, role string, text string, score double")
-    p = {(r["tree"], r["leaf"]): r["nodes"] for r in reply_trees.paths(d).collect()}
-    assert p == {("t", 4): [1, 2, 4], ("t", 3): [1, 3], ("u", 1): [1]}
+    tables, leaves = reply_trees.pointers(reply_trees.distinct_messages(d))
+    assert {(r["tree"], r["leaf"]): (r["length"], r["score"]) for r in leaves.collect()} == {("t", 4): (3, 5 / 3), ("t", 3): (2, 0.5), ("u", 1): (1, 0.0)}
+    p = {}
+    for r in reply_trees.follow(leaves, tables).collect():
+        p.setdefault((r["tree"], r["leaf"]), {})[r["pos"]] = r["node"]
+    assert p == {("t", 4): {-2: 1, -1: 2, 0: 4}, ("t", 3): {-1: 1, 0: 3}, ("u", 1): {0: 1}}
     f = reply_trees.format_trees(d).withColumn("turns", reply_trees.read_turns(F.col("formatted"))).withColumn("loss", reply_trees.read_loss(F.col("formatted"), F.col("loss_spans")))
     by = {r["tree"]: r for r in f.collect()}
     assert [tuple(x) for x in by["t"]["turns"]] == [("user", "root [TURN x]"), ("assistant", "good"), ("user", "")] and by["t"]["loss"] == "good"
@@ -150,6 +190,19 @@ def test_reply_trees(spark):
     assert reply_trees.format_trees(d, best=None).count() == 3 and reply_trees.format_trees(d.limit(0)).count() == 0
 
 
+def test_long_chain_and_repeated_messages(spark):
+    n = 3000
+    long = spark.range(n).selectExpr("7L AS conv_id", "id AS turn", "if(id % 2 = 0, 'user', 'assistant') AS role", "if(id = 5, repeat('long text [/TURN] ', 30000), string(id)) AS text")
+    chain = reply_trees.chain(long)
+    tables, leaves = reply_trees.pointers(materialize(chain, "chain"))
+    assert sum(t.count() for t in tables) <= n * 12 and leaves.first()["length"] == n
+    done = reply_trees.format_trees(chain).select("n_turns", reply_trees.read_turns(F.col("formatted")).alias("t")).first()
+    assert done["n_turns"] == n and [x["text"] for x in done["t"]] == ["long text [/TURN] " * 30000 if i == 5 else str(i) for i in range(n)]
+    twice = spark.createDataFrame([(1, 1, None, "user", "b", 0.0), (1, 1, None, "user", "a", 0.0), (1, 2, 1, "assistant", "c", None), (None, 1, None, "user", "n", 0.0)], "tree long, node long, parent long, role string, text string, score double").withColumn("kept", F.lit(1))
+    got = {r["tree"]: [tuple(x) for x in r["t"]] for r in reply_trees.format_trees(twice.union(twice)).withColumn("t", reply_trees.read_turns(F.col("formatted"))).collect()}
+    assert got == {1: [("user", "a"), ("assistant", "c")], None: [("user", "n")]}
+
+
 def test_embedding_links(spark):
     rng = np.random.default_rng(4)
     base = rng.normal(size=(40, 24))
@@ -213,8 +266,70 @@ def test_pipeline(spark, sf):
     assert rows and all(n & (n - 1) == 0 for n in seqs.values())
     known = {r["doc_id"] for r in before.collect()}
     assert {r["doc_id"] for r in rows} <= known
-    good = corpus_pipeline.keep_good(spark, before, sf)
-    assert good.columns == before.columns and good.count() < before.count()
+
+
+def test_pipeline_stage_by_stage(spark, sf):
+    """Each stage on all that its predecessor kept, against plain Python."""
+    docs = spark.read.parquet(f"{sf}/documents.parquet")
+    odd = spark.createDataFrame([(9000, None, None, None, None), (9001, "", "en", "s", 0), (9002, " \n", None, "s", 2)], docs.schema)
+    docs = docs.union(odd).union(docs.where("doc_id = 3"))
+    good = {r["doc_id"]: r for r in corpus_pipeline.keep_good(spark, docs, sf).collect()}
+    facts = quality_by_hand({r["doc_id"]: r["text"] for r in docs.collect()})
+    assert set(good) <= {i for i, failed in facts.items() if not failed} and not {9000, 9001, 9002} & set(good)
+    kept = materialize(corpus_pipeline.keep_good(spark, docs, sf), "kept")
+    lined = materialize(corpus_pipeline.drop_boilerplate(spark, kept, sf), "lined")
+    assert lined.columns == docs.columns
+    want = lines_by_hand([(r["doc_id"], r["text"], r["source"]) for r in kept.collect()])
+    assert sorted((r["doc_id"], r["text"]) for r in lined.collect()) == sorted(want)
+    one = materialize(corpus_pipeline.one_of_each(spark, lined, sf), "one")
+    texts = {r["doc_id"]: r["text"] for r in lined.collect()}
+    left = {r["doc_id"] for r in one.collect()}
+    bags = {i: bag(t) for i, t in texts.items()}
+    for i in texts:
+        near = [j for j in texts if j != i and (m := sum((bags[i] & bags[j]).values())) / max(1, sum(bags[i].values()) + sum(bags[j].values()) - m) >= 0.5]
+        assert i in left or near  # nothing goes without a similar one
+    for i in left:
+        assert not any(j != i and bags[i] == bags[j] for j in left)
+    mixed = corpus_pipeline.mix_sources(spark, one, sf)
+    times = {}
+    for r in mixed.collect():
+        times[r["doc_id"]] = times.get(r["doc_id"], 0) + 1
+    assert mixed.columns == docs.columns and max(times.values()) <= 3 and set(times) <= left
+    t = Tokenizer.from_file(_tokenizer_assets.path("byte_bpe_50k.json"))
+    t.encode_special_tokens = True
+    pieces = corpus_pipeline.pack(spark, mixed, sf).groupBy("doc_id").agg(F.sum("length").alias("n")).collect()
+    assert {r["doc_id"]: r["n"] for r in pieces} == {i: n * (1 + len(t.encode(texts[i], add_special_tokens=False).ids)) for i, n in times.items()}
+
+
+def quality_by_hand(texts):
+    out = {}
+    for i, t in texts.items():
+        w = words(t)
+        at = Counter(tuple(w[k : k + 8]) for k in range(len(w) - 7))
+        again = {k + x for k in range(len(w) - 7) if at[tuple(w[k : k + 8])] > 1 for x in range(8)}
+        out[i] = len(w) < 20 or 100 * len(again) > 30 * len(w)
+    return out
+
+
+def lines_by_hand(rows):
+    sites, first = {}, {}
+    for i, t, s in rows:
+        for p, x in enumerate(t.split("\n")):
+            if words(x):
+                k = x.strip(" \t\n\x0b\x0c\r")
+                sites.setdefault(k, set()).add(s or "")
+                first[k] = min(first.get(k, (i, p)), (i, p))
+    out = []
+    for i, t, _ in rows:
+        left = [x for p, x in enumerate(t.split("\n")) if not words(x) or len(sites[k := x.strip(" \t\n\x0b\x0c\r")]) < 5 or first[k] == (i, p)]
+        if words("\n".join(left)) or len(left) == len(t.split("\n")):
+            out.append((i, "\n".join(left)))
+    return out
+
+
+def bag(text):
+    w = words(text)
+    return Counter(tuple(w[k : k + 5]) for k in range(max(1, len(w) - 4)))
 
 
 def test_entry_lists_every_operator():

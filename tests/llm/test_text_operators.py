@@ -297,6 +297,51 @@ def test_quality_scores(spark, sf):
     assert discriminant.score_quality(d.limit(0), lab).count() == 0
 
 
+def test_text_statistics_by_hand():
+    for t in ODD:
+        x, t = discriminant.statistics(t), t or ""
+        w, lines = words(t), [y for y in t.split("\n") if y]
+        logit = lambda a, b: math.log((a + 0.5) / (max(b - a, 0) + 0.5))
+        seen = len(t) - sum(t.count(c) for c in " \t\r\x0b\x0c\n")
+        assert len(x) == discriminant.FEATURES and x[0] == pytest.approx(math.log1p(len(w))) and x[1] == pytest.approx(math.log1p(len(t) / (len(w) + 1)))
+        assert x[2] == pytest.approx(logit(sum("A" <= c <= "Z" for c in t), seen)) and x[3] == pytest.approx(logit(sum("0" <= c <= "9" for c in t), seen))
+        assert x[11] == pytest.approx(logit(sum(a == b for a, b in zip(w, w[1:], strict=False)), len(w))) and x[13] == pytest.approx(logit(len(set(w)), len(w)))
+        assert x[14] == pytest.approx(logit(len(lines) - len(set(lines)), len(lines))) and x[17] == pytest.approx(math.log1p(max(map(len, w), default=0)))
+
+
+def test_discriminant_by_brute_force(spark):
+    """Moments, shrinkage and log-densities against the formulas written out, and the query's scores against them."""
+    rng = np.random.default_rng(2)
+    texts = [" ".join(rng.choice(["aa", "Bb", "c1", "d*", "e", "\n"], rng.integers(5, 80))) for _ in range(80)]
+    known = [(i, i % 2, 0) for i in range(80)]
+    got = {r["doc_id"]: r["score"] for r in discriminant.score_quality(docs(spark, texts), labels(spark, known)).collect()}
+    x = np.array([discriminant.statistics(t) for t in texts])
+    learnt = [i for i in range(80) if zlib.crc32(str(i).encode()) % 5]
+    a, y, d = x[learnt], np.array([i % 2 for i in learnt]), x.shape[1]
+    centre, scale = a.mean(0), np.sqrt(np.maximum(a.var(0), 1e-6))
+    z = (a - centre) / scale
+    covs, n = [np.cov(z[y == k].T, bias=True) for k in (0, 1)], [int((y == k).sum()) for k in (0, 1)]
+    pooled = sum(c * m for c, m in zip(covs, n, strict=True)) / len(y)
+    dens, q = [], np.clip((x - centre) / scale, -12, 12)
+    for k in (0, 1):
+        first = d / (d + n[k])
+        share = first + (1 - first) * 0.05
+        c = (1 - share) * covs[k] + share * pooled
+        c = 0.9 * c + 0.1 * np.trace(c) / d * np.eye(d) + 1e-6 * np.eye(d)
+        u = q - z[y == k].mean(0)
+        dens.append(math.log(n[k] / len(y)) - 0.5 * np.linalg.slogdet(c)[1] - 0.5 * np.einsum("ij,jk,ik->i", u, np.linalg.inv(c), u))
+    want = 1 / (1 + np.exp(-np.clip((dens[1] - dens[0]) / 4, -40, 40)))
+    assert np.allclose([got[i] for i in range(80)], want, atol=1e-6)
+
+
+def test_scores_of_null_ids_and_repeated_rows(spark):
+    t = [BASE + f" {i}" if i % 2 else f"b{i}*** " * 40 for i in range(40)]
+    d = docs(spark, t).union(docs(spark, [BASE]).withColumn("doc_id", F.lit(None).cast("long"))).union(docs(spark, t[:3]))
+    got = discriminant.score_quality(d, labels(spark, [(i, i % 2, 0) for i in range(40)])).withColumn("h", discriminant.held_out(F.col("doc_id"))).collect()
+    assert len(got) == 44 and all(r["h"] is not None and 0 <= r["score"] <= 1 for r in got)
+    assert len({r["score"] for r in got if r["doc_id"] == 1}) == 1
+
+
 def test_held_out_labels_are_not_read(spark):
     t = [BASE + f" {i}" if i % 2 else f"b{i}*** " * 40 for i in range(40)]
     known = [(i, i % 2, 0) for i in range(40)]

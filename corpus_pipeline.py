@@ -9,7 +9,7 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from groupdeal.llm import curve_packing, line_spread, mixing, quality_rules, weighted_dups
-from groupdeal.llm.common import materialize, table
+from groupdeal.llm.common import stored, table
 
 Stage = Callable[[SparkSession, DataFrame, str], DataFrame]
 
@@ -48,7 +48,13 @@ ORACLE_SQL = None
 
 
 def run(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """All stages over ``documents``; what a stage stored on its way is deleted when its result is stored.
+
+    Stages state what they do with nulls, empty and repeated rows: null or wordless texts fail the base rules and go
+    in the first stage, as do texts that line dedup empties in the second; rows that share a doc_id are one document
+    to near-dedup; extra columns of ``documents`` come along up to the last stage; an empty table gives no piece.
+    """
     docs = table(spark, sf_dir, "documents")
     for name, stage in STAGES[:-1]:
-        docs = materialize(stage(spark, docs, sf_dir), f"pipeline-{name}")
+        docs = stored(spark, f"pipeline-{name}", lambda stage=stage, docs=docs: stage(spark, docs, sf_dir))
     return STAGES[-1][1](spark, docs, sf_dir)

@@ -2,7 +2,7 @@
 
 from __future__ import annotations
 
-from pyspark.sql import Column, DataFrame, Window
+from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
 
@@ -21,11 +21,18 @@ def load_imbalance(work: DataFrame, p: int, run: list[str] | None = None) -> Dat
     return d.select(*run, "parts", "t_avg", "t_max", excess.alias("dt_max"), F.when(F.col("t_avg") > 0, excess / F.col("t_avg")).otherwise(0.0).alias("li"), (F.col("parts") * excess).alias("wasted"), F.when(F.col("t_avg") > 0, F.col("parts") * excess / F.col("t_avg")).otherwise(0.0).alias("degradation"))
 
 
-def cpu_speedup(imbalance: DataFrame, baseline: str = "chunk") -> DataFrame:
-    """Per policy: ratio of wasted CPU time, and of total CPU time p * t_max, of the baseline to the policy."""
-    base = imbalance.where(F.col("policy") == baseline).select(F.col("wasted").alias("_w"), (F.col("parts") * F.col("t_max")).alias("_c"))
-    d = imbalance.crossJoin(F.broadcast(base))
-    return d.select("policy", F.when(F.col("wasted") > 0, F.col("_w") / F.col("wasted")).alias("waste_speedup"), (F.col("_c") / (F.col("parts") * F.col("t_max"))).alias("cpu_speedup"))
+def cpu_speedup(imbalance: DataFrame, baseline: str = "chunk", run: list[str] | None = None) -> DataFrame:
+    """Per run and policy: ratio of wasted CPU time, and of total CPU time p * t_max, of the baseline to the policy.
+
+    ``run`` are the columns that name a run beside the policy (measure, index size); baselines are joined on them.
+    """
+    run = run or []
+    base = imbalance.where(F.col("policy") == baseline).select(*[F.col(c).alias(f"_{c}") for c in run], F.col("wasted").alias("_w"), (F.col("parts") * F.col("t_max")).alias("_c"))
+    on = F.lit(True)
+    for c in run:
+        on = on & F.col(c).eqNullSafe(F.col(f"_{c}"))
+    d = imbalance.join(F.broadcast(base), on)  # a row a run
+    return d.select(*run, "policy", F.when(F.col("wasted") > 0, F.col("_w") / F.col("wasted")).alias("waste_speedup"), (F.col("_c") / (F.col("parts") * F.col("t_max"))).alias("cpu_speedup"))
 
 
 def speedup(times: DataFrame, base_p: int, rescale: bool = True) -> DataFrame:
@@ -73,8 +80,9 @@ def part_profile(dealt: DataFrame, p: int) -> DataFrame:
 
 
 def profile_deviation(profile: DataFrame, columns: list[str]) -> DataFrame:
-    """Largest relative deviation from the mean part, by column."""
-    return profile.agg(*[(F.max(F.abs(F.col(c))) / F.avg(c) - 1).alias(c) for c in columns])
+    """Largest relative deviation of a part from the mean part, by column."""
+    means = profile.agg(*[F.avg(c).alias(f"_{c}") for c in columns])
+    return profile.crossJoin(F.broadcast(means)).agg(*[F.max(F.abs(F.col(c) - F.col(f"_{c}")) / F.col(f"_{c}")).alias(c) for c in columns])
 
 
 def group_spread(dealt: DataFrame, p: int) -> DataFrame:
@@ -84,7 +92,7 @@ def group_spread(dealt: DataFrame, p: int) -> DataFrame:
 
 
 def query_spread(matches: DataFrame, p: int) -> DataFrame:
-    """Per query the fullest part's share of candidates over the mean part's; its mean and quantiles over queries."""
+    """Per query the fullest part's share of candidates over the mean part's; its mean, least and largest over queries."""
     q = matches.groupBy("query_id", "part_id").agg(F.count("*").alias("n")).groupBy("query_id").agg((F.max("n") * p / F.sum("n")).alias("ratio"))
     return q.agg(F.avg("ratio").alias("mean_ratio"), F.min("ratio").alias("min_ratio"), F.max("ratio").alias("max_ratio"), F.count("*").alias("n_queries"))
 
@@ -106,5 +114,6 @@ def same_result(a: DataFrame, b: DataFrame) -> bool:
     return a.exceptAll(b).isEmpty() and b.exceptAll(a).isEmpty()
 
 
-def largest_first(c: Column) -> Column:
-    return c.desc_nulls_last()
+def task_imbalance(times: DataFrame, p: int) -> DataFrame:
+    """Load imbalance of measured task seconds ``(run, part_id, t)``."""
+    return load_imbalance(times, p, ["run"])

@@ -5,35 +5,46 @@ from __future__ import annotations
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from groupdeal.functions.residues import peptide_mass, residues
+from groupdeal.functions.residues import mass_sql, residues
 from groupdeal.settings import Settings
 
 
 def proteins(documents: DataFrame) -> DataFrame:
     """``(protein_id, seq)`` from documents."""
-    return documents.select(F.col("doc_id").alias("protein_id"), residues(F.col("text")).alias("seq"))
+    return spread(documents.select(F.col("doc_id").alias("protein_id"), "text"), "protein_id").select("protein_id", residues(F.col("text")).alias("seq"))
+
+
+def spread(df: DataFrame, key: str) -> DataFrame:
+    """Deal a table by ``key`` if its files are too small to give every task a split of its own; larger ones stay as they are."""
+    spark = df.sparkSession
+    tasks = max(int(spark.conf.get("spark.sql.shuffle.partitions")), spark.sparkContext.defaultParallelism)
+    size = int(str(df._jdf.queryExecution().optimizedPlan().stats().sizeInBytes()))
+    split = spark._jvm.org.apache.spark.network.util.JavaUtils.byteStringAsBytes(spark.conf.get("spark.sql.files.maxPartitionBytes"))
+    return df.repartition(tasks, key) if size < tasks * split else df
 
 
 def digest(proteins: DataFrame, missed: int = 2, length: tuple[int, int] = (6, 40), mass_ud: tuple[int, int] = (100_000_000, 5_000_000_000), proline_rule: bool = True) -> DataFrame:
-    """Peptide occurrences ``(protein_id, seq, len, mass_ud)`` of a fully tryptic digest.
+    """Peptide occurrences ``(protein_id, at, seq, len, mass_ud)`` of a fully tryptic digest.
 
-    Cuts follow K and R (not before P unless ``proline_rule`` is off); up to ``missed`` cuts may be skipped. The
-    length filter runs on index ranges before strings are built into rows.
+    Cuts follow K and R (not before P unless ``proline_rule`` is off); up to ``missed`` cuts may be skipped; ``at`` is
+    the place of the first fragment in its protein. Length and mass are computed once, inside the generator, and rows
+    that fail a bound are never made.
     """
     marked = F.regexp_replace("seq", "([KR])", "$1|")
     if proline_rule:
         marked = F.replace(marked, F.lit("|P"), F.lit("P"))
     cut = proteins.select("protein_id", F.filter(F.split(marked, r"\|"), lambda x: x != "").alias("f"))
-    runs = F.flatten(F.array(*[F.expr(f"transform(sequence(1, size(f) - {k}), i -> array_join(slice(f, i, {k + 1}), ''))") if k == 0 else F.expr(f"CASE WHEN size(f) > {k} THEN transform(sequence(1, size(f) - {k}), i -> array_join(slice(f, i, {k + 1}), '')) ELSE array() END") for k in range(missed + 1)]))
-    whole = cut.where(F.size("f") > 0).select("protein_id", F.explode(F.filter(runs, lambda x: F.length(x).between(*length))).alias("seq"))
-    return whole.select("protein_id", "seq", F.length("seq").alias("len"), peptide_mass().alias("mass_ud")).where(F.col("mass_ud").between(*mass_ud))
+    runs = ", ".join(f"filter(transform(f, (x, i) -> named_struct('at', i, 'seq', {'x' if k == 0 else f"array_join(slice(f, i + 1, {k + 1}), '')"})), x -> x.at < size(f) - {k})" for k in range(missed + 1))
+    sized = f"filter(flatten(array({runs})), x -> length(x.seq) BETWEEN {length[0]} AND {length[1]})"
+    weighed = f"filter(transform({sized}, x -> named_struct('at', x.at, 'seq', x.seq, 'len', length(x.seq), 'mass_ud', {mass_sql('x.seq')})), x -> x.mass_ud BETWEEN {mass_ud[0]} AND {mass_ud[1]})"
+    return cut.select("protein_id", F.inline(F.expr(weighed)))
 
 
 def dedupe(peptides: DataFrame, keep_sources: bool = False) -> DataFrame:
-    """Distinct peptides; with ``keep_sources`` also the number of proteins and the smallest protein_id (bounded columns)."""
+    """Distinct peptides; with ``keep_sources`` also the number of proteins, the smallest protein_id and the place in it (bounded columns)."""
     if not keep_sources:
         return peptides.select("seq", "len", "mass_ud").dropDuplicates(["seq"])
-    return peptides.groupBy("seq", "len", "mass_ud").agg(F.count_distinct("protein_id").alias("n_proteins"), F.min("protein_id").alias("first_protein"))
+    return peptides.groupBy("seq", "len", "mass_ud").agg(F.count_distinct("protein_id").alias("n_proteins"), F.min("protein_id").alias("first_protein"), F.min(F.struct("protein_id", "at"))["at"].alias("first_at"))
 
 
 def distinct_peptides(documents: DataFrame, s: Settings = Settings()) -> DataFrame:

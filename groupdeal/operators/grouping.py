@@ -9,12 +9,11 @@ every block is then replayed from its entry.
 
 from __future__ import annotations
 
-from collections.abc import Iterator
 from dataclasses import dataclass
 from typing import Protocol
 
 import numpy as np
-import pandas as pd
+import pyarrow as pa
 from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
@@ -62,27 +61,31 @@ def with_halo(ranked: DataFrame, block: int, size: int) -> DataFrame:
 
 
 def next_jump(ranked: DataFrame, criterion: Criterion, size: int = 20, block: int = 50_000) -> DataFrame:
-    """Add ``block`` and ``jump``: rows from a leader to the next leader, were this row a leader."""
-    ahead = Window.partitionBy("block").orderBy("rank").rowsBetween(1, size - 1)
-    d = with_halo(ranked, block, size).withColumn("_ahead", F.collect_list("seq").over(ahead)).where(F.expr(f"rank div {block} = block"))
-    fail = F.expr(f"array_position(transform(_ahead, s -> {criterion.fails('seq', 's')}), true)")
-    return d.withColumn("jump", F.when(fail > 0, fail).otherwise(F.size("_ahead") + 1).cast("int")).drop("_ahead")
+    """Add ``block`` and ``jump``: rows from a leader to the next leader, were this row a leader.
+
+    The rows ahead are tried one by one and the first that fails ends the search, so a row costs as many distances
+    as its group would have members.
+    """
+    order = Window.partitionBy("block").orderBy("rank")
+    d = with_halo(ranked, block, size).withColumns({f"_a{k}": F.lead("seq", k).over(order) for k in range(1, size)})
+    tries = " ".join(f"WHEN _a{k} IS NULL OR {criterion.fails('seq', f'_a{k}')} THEN {k}" for k in range(1, size))
+    jump = F.expr(f"CAST(CASE {tries} ELSE {size} END AS int)") if size > 1 else F.lit(1)
+    return d.where(F.expr(f"rank div {block} = block")).withColumn("jump", jump).drop(*[f"_a{k}" for k in range(1, size)])
 
 
 def block_exit_map(jumps: DataFrame, size: int, block: int) -> DataFrame:
     """``(block, exits)``: for every entry offset the offset at which the walk enters the next block."""
 
-    def exits(pdf: pd.DataFrame) -> pd.DataFrame:
-        pdf = pdf.sort_values("rank")
-        start = int(pdf["block"].iloc[0]) * block
-        n, jump = len(pdf), pdf["jump"].to_numpy()
+    def exits(t: pa.Table) -> pa.Table:
+        t = t.sort_by("rank")
+        at, n, jump = t.column("block")[0].as_py(), t.num_rows, t.column("jump").to_numpy()
         out = np.arange(n + size)  # positions past the end stay where they are
         for i in range(n - 1, -1, -1):
             out[i] = out[i + jump[i]]
         entry = [max(int(out[o]) - block, 0) for o in range(size)]  # the last block's exits lead nowhere
-        return pd.DataFrame({"block": [start // block], "exits": [entry]})
+        return pa.table({"block": pa.array([at], pa.int64()), "exits": pa.array([entry], pa.list_(pa.int32()))})
 
-    return jumps.select("block", "rank", "jump").groupBy("block").applyInPandas(exits, "block long, exits array<int>")
+    return jumps.select("block", "rank", "jump").groupBy("block").applyInArrow(exits, "block long, exits array<int>")
 
 
 def block_entries(maps: DataFrame, fan: int = 1000) -> DataFrame:
@@ -105,63 +108,90 @@ def block_entries(maps: DataFrame, fan: int = 1000) -> DataFrame:
 
 
 def replay_groups(jumps: DataFrame, entries: DataFrame) -> DataFrame:
-    """Every row with ``starts``: whether it leads a group."""
+    """Every row with ``_k``, the leaders of its block up to it, and ``_s``, the rank of the last of them (null: none yet)."""
     joined = jumps.join(entries, "block")
+    kept = [f for f in joined.schema if f.name not in ("entry", "jump")]
 
-    def replay(pdf: pd.DataFrame) -> pd.DataFrame:
-        pdf = pdf.sort_values("rank").reset_index(drop=True)
-        flags, jump, i = np.zeros(len(pdf), bool), pdf["jump"].to_numpy(), int(pdf["entry"].iloc[0])
-        while i < len(pdf):
-            flags[i] = True
+    def replay(t: pa.Table) -> pa.Table:
+        t = t.sort_by("rank")
+        flags, jump, i = np.zeros(t.num_rows, np.int64), t.column("jump").to_numpy(), t.column("entry")[0].as_py()
+        while i < len(flags):
+            flags[i] = 1
             i += int(jump[i])
-        return pdf.drop(columns=["entry", "jump"]).assign(starts=flags)
+        k, rank = np.cumsum(flags), t.column("rank").to_numpy()
+        last = pa.array(rank[np.maximum(np.flatnonzero(flags)[k - 1], 0)] if k[-1] else rank, mask=k == 0)
+        return t.select([f.name for f in kept]).append_column("_k", pa.array(k)).append_column("_s", last)
 
-    kept = [f for f in joined.schema if f.name not in ("entry", "jump")]
-    schema = ", ".join(f"`{f.name}` {f.dataType.simpleString()}" for f in kept) + ", starts boolean"
-    return joined.select(*[f.name for f in kept], "entry", "jump").groupBy("block").applyInPandas(replay, schema)
+    schema = ", ".join(f"`{f.name}` {f.dataType.simpleString()}" for f in kept) + ", _k long, _s long"
+    return joined.select(*[f.name for f in kept], "entry", "jump").groupBy("block").applyInArrow(replay, schema)
+
+
+def count_leaders(flagged: DataFrame) -> DataFrame:
+    """``_k`` and ``_s`` of ``replay_groups`` from ``starts`` flags of ranked rows with a ``block``."""
+    inside = Window.partitionBy("block").orderBy("rank").rowsBetween(Window.unboundedPreceding, 0)
+    return flagged.withColumns({"_k": F.sum(F.col("starts").cast("long")).over(inside), "_s": F.max(F.when(F.col("starts"), F.col("rank"))).over(inside)}).drop("starts")
 
 
-def number_groups(flagged: DataFrame) -> DataFrame:
-    """``group_id`` (dense, from 0) and ``pos`` from start flags of ranked rows with a ``block``."""
-    per = flagged.groupBy("block").agg(F.sum(F.col("starts").cast("long")).alias("_n"), F.max(F.when(F.col("starts"), F.col("rank"))).alias("_last"))
+def number_groups(counted: DataFrame) -> DataFrame:
+    """``group_id`` (dense, from 0) and ``pos`` from the leaders counted in each block."""
+    per = counted.groupBy("block").agg(F.max("_k").alias("_n"), F.max("_s").alias("_last"))
     order = Window.orderBy("block").rowsBetween(Window.unboundedPreceding, -1)  # a row per block
     before = per.select("block", F.coalesce(F.sum("_n").over(order), F.lit(0)).alias("_before"), F.max("_last").over(order).alias("_open"))
-    inside = Window.partitionBy("block").orderBy("rank").rowsBetween(Window.unboundedPreceding, 0)
-    d = flagged.withColumn("_k", F.sum(F.col("starts").cast("long")).over(inside)).withColumn("_s", F.max(F.when(F.col("starts"), F.col("rank"))).over(inside))
-    d = d.join(before, "block").withColumn("group_id", F.col("_before") + F.col("_k") - 1).withColumn("pos", (F.col("rank") - F.coalesce("_s", "_open")).cast("int"))
-    return d.drop("block", "starts", "_k", "_s", "_before", "_open")
+    d = counted.join(before, "block").withColumn("group_id", F.col("_before") + F.col("_k") - 1).withColumn("pos", (F.col("rank") - F.coalesce("_s", "_open")).cast("int"))
+    return d.drop("block", "_k", "_s", "_before", "_open")
 
 
 def group_segments(ranked: DataFrame, criterion: Criterion, size: int = 20, block: int = 50_000) -> DataFrame:
     """Ranked sequences with ``group_id`` and ``pos``: equal to the serial scan, whatever the block size (>= size)."""
     jumps = materialize(next_jump(ranked, criterion, size, block), "jumps")
-    return number_groups(replay_groups(jumps, block_entries(block_exit_map(jumps, size, block))))
+    maps = materialize(block_exit_map(jumps, size, block), "exit-maps")
+    return number_groups(materialize(replay_groups(jumps, block_entries(maps)), "replayed"))
 
 
 def group_window_scan(ranked: DataFrame, criterion: Criterion, size: int = 20, block: int = 50_000) -> DataFrame:
     """Variant: a leader collects every fitting, still ungrouped row among the next ``size - 1``, not only a run.
 
-    Scans restart at every block, a stated approximation at block borders only.
+    What a block hands to the next one is which of its first ``size - 1`` rows are taken. Blocks are scanned at once
+    with nothing taken, then those whose predecessor handed over something else again, until nothing changes: the
+    first block is right from the start, so a fixed point equals the serial scan. Scans forget their start after a
+    few groups, so the second round is the last but for chance.
     """
-    ahead = Window.partitionBy("block").orderBy("rank").rowsBetween(1, size - 1)
-    d = ranked.withColumn("block", F.expr(f"rank div {block}")).withColumn("_ahead", F.collect_list("seq").over(ahead))
-    d = materialize(d.withColumn("fit", F.expr(f"transform(_ahead, s -> NOT ({criterion.fails('seq', 's')}))")).drop("_ahead"), "fits")
-
-    def scan(pdf: pd.DataFrame) -> pd.DataFrame:
-        pdf = pdf.sort_values("rank").reset_index(drop=True)
-        ranks, lead = pdf["rank"].to_numpy(), np.full(len(pdf), -1)
-        pos = np.zeros(len(pdf), np.int32)
-        for i, fit in enumerate(pdf["fit"]):
-            if lead[i] < 0:
-                lead[i], n = i, 0
-                for k, ok in enumerate(fit, i + 1):
-                    if ok and lead[k] < 0:
-                        n += 1
-                        lead[k], pos[k] = i, n
-        return pdf.drop(columns=["fit"]).assign(leader_rank=ranks[lead], pos=pos)
-
-    kept = ", ".join(f"`{f.name}` {f.dataType.simpleString()}" for f in d.schema if f.name != "fit")
-    return d.groupBy("block").applyInPandas(scan, kept + ", leader_rank long, pos int").drop("block")
+    order = Window.partitionBy("block").orderBy("rank")
+    d = with_halo(ranked, block, size).withColumns({f"_a{k}": F.lead("seq", k).over(order) for k in range(1, size)})
+    fit = " + ".join(f"CASE WHEN _a{k} IS NOT NULL AND NOT ({criterion.fails('seq', f'_a{k}')}) THEN {1 << (k - 1)}L ELSE 0L END" for k in range(1, size))
+    d = d.where(F.expr(f"rank div {block} = block")).withColumn("fit", F.expr(fit)).drop(*[f"_a{k}" for k in range(1, size)])
+    d = materialize(d, "fits")
+
+    def scan(t: pa.Table) -> tuple[list[tuple[int, int, int]], int]:
+        """``(rank, leader, place)`` of all rows that leaders of this block take, and what is taken of the next block."""
+        t = t.sort_by("rank")
+        taken, out = t.column("taken")[0].as_py(), []
+        for r, fit in zip(t.column("rank").to_pylist(), t.column("fit").to_pylist(), strict=True):
+            if not taken & 1:
+                new = fit << 1 & ~taken
+                out += [(r, r, 0), *((r + k, r, n) for n, k in enumerate([k for k in range(1, size) if new >> k & 1], 1))]
+                taken |= new
+            taken >>= 1
+        return out, taken
+
+    def hand_over(t: pa.Table) -> pa.Table:
+        return pa.table({"block": t.column("block").slice(0, 1), "taken": t.column("taken").slice(0, 1), "handed": pa.array([scan(t)[1]], pa.int64())})
+
+    state, todo = None, d.select("block").distinct().withColumn("taken", F.lit(0).cast("bigint"))
+    while True:
+        now = materialize(d.select("block", "rank", "fit").join(todo, "block").groupBy("block").applyInArrow(hand_over, "block long, taken long, handed long"), "handed")
+        state = now if state is None else materialize(state.join(now.select("block"), "block", "left_anti").unionByName(now), "handed")
+        given = state.select((F.col("block") + 1).alias("block"), F.col("handed").alias("new"))
+        todo = materialize(state.join(given, "block").where("taken <> new").select("block", F.col("new").alias("taken")), "changed")
+        if todo.isEmpty():
+            break
+
+    def claims(t: pa.Table) -> pa.Table:
+        rows = np.array(scan(t)[0], np.int64).reshape(-1, 3)
+        return pa.table({"rank": rows[:, 0], "leader_rank": rows[:, 1], "pos": rows[:, 2].astype(np.int32)})
+
+    own = d.select("block", "rank", "fit").join(state.select("block", "taken"), "block").groupBy("block").applyInArrow(claims, "rank long, leader_rank long, pos int")
+    return d.drop("fit", "block").join(own, "rank")
 
 
 def group_by_mass(ranked: DataFrame, mass: Column, tolerance: int | None = None, size: int = 20) -> DataFrame:
@@ -170,7 +200,7 @@ def group_by_mass(ranked: DataFrame, mass: Column, tolerance: int | None = None,
         return ranked.withColumns({"group_id": F.expr(f"rank div {size}"), "pos": (F.col("rank") % size).cast("int")})
     prev = ranked.select((F.col("rank") + 1).alias("rank"), mass.alias("_prev"))
     gap = ranked.join(prev, "rank", "left").withColumn("starts", F.coalesce(mass - F.col("_prev") > tolerance, F.lit(True))).drop("_prev")
-    return number_groups(gap.withColumn("block", F.expr("rank div 50000")))
+    return number_groups(count_leaders(gap.withColumn("block", F.expr("rank div 50000"))))
 
 
 def group_by_key(df: DataFrame, key: list[str], order: list[str]) -> DataFrame:
@@ -178,10 +208,18 @@ def group_by_key(df: DataFrame, key: list[str], order: list[str]) -> DataFrame:
     return df.withColumn("pos", (F.row_number().over(Window.partitionBy(*key).orderBy(*order)) - 1).cast("int"))
 
 
+def group_by_kmers(df: DataFrame, k: int = 3, hashes: int = 2) -> DataFrame:
+    """Sequence clusters by MinHash: sequences whose ``hashes`` least hashed k-mers agree share ``group_key`` (a shorter
+    sequence is its own k-mer). A cluster goes to ``group_by_key`` as a group of any size."""
+    mers = f"transform(sequence(1, greatest(1, length(seq) - {k - 1})), i -> substring(seq, i, {k}))"
+    least = ", ".join(f"array_min(transform({mers}, x -> md5(concat('{h}|', x))))" for h in range(hashes))
+    return df.withColumn("group_key", F.expr(f"md5(concat({least}))"))
+
+
 def group_by_peak_signature(ions: DataFrame, hashes: int = 3) -> DataFrame:
-    """Spectrum-level groups: entries whose ``hashes`` smallest hashed peak bins agree."""
-    mins = [F.min(F.xxhash64(F.lit(k), F.col("bin"))).alias(f"h{k}") for k in range(hashes)]
-    return ions.groupBy("entry_rank").agg(*mins).select("entry_rank", F.xxhash64(*[f"h{k}" for k in range(hashes)]).alias("group_key"))
+    """Spectrum-level groups: entries whose ``hashes`` least hashed peak bins agree."""
+    mins = [F.min(F.md5(F.concat(F.lit(f"{k}|"), F.col("bin").cast("string")))).alias(f"h{k}") for k in range(hashes)]
+    return ions.groupBy("entry_rank").agg(*mins).select("entry_rank", F.md5(F.concat(*[f"h{k}" for k in range(hashes)])).alias("group_key"))
 
 
 def groups_of(grouped: DataFrame) -> DataFrame:
@@ -195,10 +233,6 @@ def group_stats(grouped: DataFrame, size: int = 20) -> DataFrame:
     return g.agg(F.count("*").alias("n_groups"), F.sum("n").alias("n_entries"), F.avg("n").alias("mean_size"), F.avg((F.col("n") == size).cast("double")).alias("full_share"))
 
 
-def serial_jumps(jumps: Iterator[int]) -> list[int]:
-    """Group sizes from the jumps of all rows, walked one by one (for checks of small lists)."""
-    jumps, i, sizes = list(jumps), 0, []
-    while i < len(jumps):
-        sizes.append(min(jumps[i], len(jumps) - i))
-        i += jumps[i]
-    return sizes
+def group_histogram(grouped: DataFrame) -> DataFrame:
+    """Groups by their size."""
+    return grouped.groupBy("group_id").agg(F.count("*").alias("size")).groupBy("size").agg(F.count("*").alias("n_groups"))

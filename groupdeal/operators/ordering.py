@@ -8,16 +8,23 @@ from pyspark.sql import functions as F
 from groupdeal.plans.durable import materialize
 
 
+#: Rows of one prefix that a window task may number; with more, ranks come from a range shuffle.
+MOST_PREFIX_ROWS = 5_000_000
+
+
 def rank_by_prefix(df: DataFrame, keys: list[Column], prefix: list[Column]) -> DataFrame:
     """Add the dense 0-based ``rank`` by ``keys``.
 
     ``prefix`` are coarse expressions that ``keys`` refine (equal order). Rows are counted per prefix, the small
-    table of prefixes gets running offsets, and row numbers inside a prefix come from a partitioned window.
+    table of prefixes gets running offsets, and row numbers inside a prefix come from a partitioned window. If a
+    prefix is too heavy for one task, ``rank_by_range`` gives the same ranks.
     """
     named = [c.alias(f"_p{i}") for i, c in enumerate(prefix)]
     at = [f"_p{i}" for i in range(len(prefix))]
     tagged = df.select("*", *named)
-    counts = df.select(*named).groupBy(*at).agg(F.count("*").alias("_n"))
+    counts = materialize(df.select(*named).groupBy(*at).agg(F.count("*").alias("_n")), "prefixes")
+    if (counts.agg(F.max("_n")).first()[0] or 0) > MOST_PREFIX_ROWS:
+        return rank_by_range(df, keys)
     offsets = counts.withColumn("_before", F.coalesce(F.sum("_n").over(Window.orderBy(*at).rowsBetween(Window.unboundedPreceding, -1)), F.lit(0))).drop("_n")
     inside = tagged.withColumn("_i", F.row_number().over(Window.partitionBy(*at).orderBy(*keys)) - 1)
     return inside.join(offsets, at).withColumn("rank", F.col("_before") + F.col("_i")).drop(*at, "_before", "_i")

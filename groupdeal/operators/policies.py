@@ -28,12 +28,16 @@ def deal_cyclic(df: DataFrame, p: int, scope: str = "global") -> DataFrame:
     return df.withColumn("part_id", F.pmod(F.col("rank" if scope == "global" else "pos"), F.lit(p)).cast("int"))
 
 
+def shuffled_rank(df: DataFrame, seed: int = 1, key: str = "seq") -> DataFrame:
+    """Add ``_r``, the dense rank in the seeded shuffle."""
+    shuffled = df.withColumn("_h", seeded(seed, key)).withColumnRenamed("rank", "_rank")
+    return rank_by_prefix(shuffled, [F.col("_h"), F.col("_rank")], [F.left("_h", F.lit(2))]).withColumnRenamed("rank", "_r").withColumnRenamed("_rank", "rank").drop("_h")
+
+
 def deal_random(df: DataFrame, p: int, seed: int = 1, scope: str = "global", rotation: bool = True, key: str = "seq") -> DataFrame:
     """Seeded shuffle, then chunks: of all entries, or inside every group (with a seeded turn of the parts per group)."""
     if scope == "global":
-        shuffled = df.withColumn("_h", seeded(seed, key))
-        placed = rank_by_prefix(shuffled.withColumnRenamed("rank", "_rank"), [F.col("_h"), F.col("_rank")], [F.left("_h", F.lit(2))]).withColumnRenamed("rank", "_r").withColumnRenamed("_rank", "rank")
-        return deal_chunk(placed, p, "_r").drop("_h", "_r")
+        return deal_chunk(shuffled_rank(df, seed, key), p, "_r").drop("_r")
     d = df.withColumn("_h", seeded(seed, key))
     d = d.withColumn("_i", F.row_number().over(Window.partitionBy("group_id").orderBy("_h")) - 1).withColumn("_n", F.count("*").over(Window.partitionBy("group_id")))
     turn = F.conv(F.left(seeded(seed, "group_id"), F.lit(7)), 16, 10).cast("long") if rotation else F.lit(0)
@@ -83,6 +87,13 @@ def deal(df: DataFrame, policy: str, p: int, seed: int = 1, scope: str = "global
     raise ValueError(f"unknown policy {policy!r}")
 
 
+def deal_bases(entries: DataFrame, policy: str, p: int, seed: int = 1) -> DataFrame:
+    """Peptides instead of entries are dealt: the variants of a peptide go where their base goes. ``entries`` have ``base_rank``."""
+    bases = entries.select(F.col("base_rank").alias("rank"), "seq").distinct()
+    part = deal(bases, policy, p, seed).select(F.col("rank").alias("base_rank"), "part_id")
+    return entries.join(part, "base_rank")
+
+
 def seed_sweep(df: DataFrame, work: Column, p: int, seeds: list[int]) -> DataFrame:
     """``(seed, part_id, t)``: work per part under the random policy for every seed."""
     out = None

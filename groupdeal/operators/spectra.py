@@ -29,10 +29,7 @@ def expand_variants(df: DataFrame, mods: dict[str, int] | None = None, most: int
 
 def number_entries(grouped: DataFrame, mods: dict[str, int], most: int) -> DataFrame:
     """Variants in clustered order: ``base_rank`` and a dense ``rank`` over entries, ``group_id`` of the base."""
-    table = "".join(mods)
-    n = F.length("seq") - F.length(F.translate("seq", table, "")) if mods else F.lit(0)
-    choose = "1L" + "".join(f" + CASE WHEN _k >= {j} THEN {' * '.join(f'(_k - {i})' for i in range(j))} div {_factorial(j)} ELSE 0 END" for j in range(1, most + 1))
-    counted = prefix_sum(grouped.withColumn("_k", n.cast("long")), F.expr(choose), "_first").drop("_k")
+    counted = prefix_sum(grouped, entries_of(mods, most), "_first")
     return expand_variants(counted, mods, most).withColumn("base_rank", F.col("rank")).withColumn("rank", F.col("_first") + F.col("variant_no")).drop("_first")
 
 
@@ -40,12 +37,23 @@ def _factorial(n: int) -> int:
     return 1 if n < 2 else n * _factorial(n - 1)
 
 
+def residue_shifts() -> Column:
+    """Extra mass of every residue of a modified sequence."""
+    return F.expr("transform(sequence(0, length(seq) - 1), i -> aggregate(filter(mods, m -> m.pos = i), 0L, (a, m) -> a + m.delta_ud))")
+
+
+def entries_of(mods: dict[str, int], most: int) -> Column:
+    """How many entries, unmodified and modified, a peptide makes: a closed form, no variant is made."""
+    k = "(length(seq) - length(translate(seq, '{}', '')))".format("".join(mods)) if mods else "0"
+    terms = [" * ".join(f"({k} - {i})" for i in range(j)) + f" div {_factorial(j)}" for j in range(1, most + 1)]
+    return F.expr("1L" + "".join(f" + CASE WHEN {k} >= {j} THEN CAST({t} AS bigint) ELSE 0 END" for j, t in enumerate(terms, 1)))
+
+
 def fragments(df: DataFrame, series: tuple[str, ...] = ("b", "y"), charge: int = 1, keep: tuple[str, ...] = ("rank",)) -> DataFrame:
     """Fragment peaks ``(*keep, ion, ordinal, z, mz_ud)``; modified residues shift their ladder if ``mods`` is there."""
     shifts = None
     if "mods" in df.columns:
-        df = df.withColumn("_x", F.expr("transform(sequence(0, length(seq) - 1), i -> aggregate(filter(mods, m -> m.pos = i), 0L, (a, m) -> a + m.delta_ud))"))
-        shifts = "_x"
+        df, shifts = df.withColumn("_x", residue_shifts()), "_x"
     d = df.where(F.length("seq") > 1).withColumn("_p", prefix_masses("seq", shifts))
     # one generator over all series, not a union: the partitioning of the entries survives
     peaks = ", ".join(f"transform({ladder('_p', s)}, (m, i) -> named_struct('ion', '{s}', 'ordinal', i + 1, 'z', {z}, 'mz_ud', (m + {(z - 1) * PROTON}L) div {z}))" for s in series for z in range(1, charge + 1))

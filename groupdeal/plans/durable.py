@@ -58,3 +58,30 @@ def stored(spark: SparkSession, name: str, make) -> DataFrame:
         df = make()
         df.write.option("compression", "zstd").parquet(path)
     return spark.read.schema(df.schema).parquet(path)
+
+
+def exists(spark: SparkSession, path: str) -> bool:
+    at = spark._jvm.org.apache.hadoop.fs.Path(path)
+    return at.getFileSystem(spark.sparkContext._jsc.hadoopConfiguration()).exists(at)
+
+
+#: Tables that are made once a session: (application, what, input files, settings) to path and schema.
+_ONCE: dict[tuple, tuple] = {}
+
+
+def once(spark: SparkSession, inputs: DataFrame, what: tuple, make) -> DataFrame:
+    """The table that ``make()`` gives, made the first time a session asks for it with these input files and settings.
+
+    Clustering is a step before all experiments, and a search is run once for all policies. Inputs do not change
+    while a session uses them; a stored table that is gone is made again.
+    """
+    key = (spark.sparkContext.applicationId, repr(what), tuple(sorted(inputs.inputFiles())))
+    if key not in _ONCE or not exists(spark, _ONCE[key][0]):
+        path = f"{shared_path(spark, what[0])}"
+        _SCOPES[-1].remove(path)  # outlives the scope it is made in
+        with scratch(spark):
+            df = make()
+            df.write.option("compression", "zstd").parquet(path)
+        _ONCE[key] = (path, df.schema)
+    path, schema = _ONCE[key]
+    return spark.read.schema(schema).parquet(path)

@@ -56,7 +56,7 @@ def peptide_mass(spark, d):
 
 @query
 def dedupe_peptides(spark, d):
-    return digest.dedupe(digest.digest(digest.proteins(table(spark, d, "documents")), 0), keep_sources=True)
+    return digest.dedupe(digest.digest(digest.proteins(table(spark, d, "documents")), 0), keep_sources=True).drop("first_at")
 
 
 @query
@@ -158,7 +158,7 @@ def deal_hybrid(spark, d):
 
 def _mapped(policy: str) -> None:
     def run(spark, d):
-        return mapping.build_mapping(policies.deal(ranked(spark, d), policy, P))
+        return mapping.build_mapping(ranked(spark, d), policy, P)
 
     run.__name__ = f"mapping_{policy}"
     query(run)
@@ -170,11 +170,12 @@ for _policy in ("chunk", "cyclic", "random"):
 
 @query
 def map_roundtrip(spark, d):
-    r = materialize(ranked(spark, d), "ranked")
+    r = ranked(spark, d)
     out = None
     for policy in ("chunk", "cyclic"):
-        m = mapping.build_mapping(policies.deal(r, policy, P)).crossJoin(F.broadcast(r.agg(F.count("*").alias("n"))))
-        m = m.withColumn("back", mapping.virtual_to_rank(policy, "part_id", "local_idx", "n", P)).withColumn("local", mapping.local_number(policy, "entry_rank", "n", P))
+        m = mapping.build_mapping(r, policy, P).crossJoin(F.broadcast(r.agg(F.count("*").alias("n"))))
+        counted = F.row_number().over(Window.partitionBy("part_id").orderBy("entry_rank")) - 1  # what the closed form stands for
+        m = m.withColumn("back", mapping.virtual_to_rank(policy, "part_id", "local_idx", "n", P)).withColumn("local", counted)
         one = m.agg(F.lit(policy).alias("policy"), F.count("*").alias("n"), F.count_if(F.col("back") != F.col("entry_rank")).alias("wrong_rank"), F.count_if(F.col("local") != F.col("local_idx")).alias("wrong_local"))
         out = one if out is None else out.union(one)
     return out
@@ -182,7 +183,7 @@ def map_roundtrip(spark, d):
 
 @query
 def part_profile(spark, d):
-    r = materialize(ranked(spark, d), "ranked")
+    r = ranked(spark, d)
     out = None
     for policy in ("chunk", "cyclic", "random"):
         one = measures.part_profile(policies.deal(r, policy, P), P).withColumn("policy", F.lit(policy))
@@ -240,7 +241,7 @@ def index_postings(spark, d):
 
 @query
 def index_sub_parts(spark, d):
-    dealt = search.number_locals(policies.deal(ranked(spark, d), "cyclic", P))
+    dealt = mapping.number_locals(ranked(spark, d), "cyclic", P)
     return search.build_index(dealt, P, sub_parts=4).groupBy("part_id", "sub_part").agg(F.count("*").alias("n_ions"))
 
 
@@ -271,7 +272,7 @@ def _by_part(found):
 @query
 def search_open(spark, d):
     """Open search over dealt entries by dense block counts."""
-    e = workloads.spread_out(search.number_locals(policies.deal(ranked(spark, d), "cyclic", P)))
+    e = workloads.spread_out(mapping.number_locals(ranked(spark, d), "cyclic", P))
     return _by_part(search.search_blocks(e, peaks(spark, d)))
 
 
@@ -298,7 +299,7 @@ def search_distinct_peaks(spark, d):
 
 @query
 def search_conversations(spark, d):
-    e = workloads.spread_out(search.number_locals(policies.deal(ranked(spark, d), "cyclic", P)))
+    e = workloads.spread_out(mapping.number_locals(ranked(spark, d), "cyclic", P))
     found = search.search_blocks(e, peaks(spark, d, "conversations"), min_shared=Settings().min_shared)
     return found.groupBy("part_id").agg(F.count("*").alias("n"), F.sum("shared").alias("shared"))
 
@@ -318,7 +319,7 @@ def resolve_matches(spark, d):
     r = ranked(spark, d)
     best = search.best_matches(workloads.matches(spark, d))
     m = best.select("query_id", "shared", (F.col("entry_rank") % P).cast("int").alias("part_id"), F.expr(f"entry_rank div {P}").alias("local_idx"))
-    return mapping.resolve(m, mapping.build_mapping(policies.deal(r, "cyclic", P)), r).select("query_id", "entry_rank", "shared", "seq")
+    return mapping.resolve(m, mapping.build_mapping(r, "cyclic", P), r).select("query_id", "entry_rank", "shared", "seq")
 
 
 @query
@@ -389,6 +390,11 @@ def cpu_speedup(spark, d):
     return measures.cpu_speedup(li)
 
 
+@query
+def cpu_speedup_by_measure(spark, d):
+    return measures.cpu_speedup(workloads.imbalance(workloads.policy_work(spark, d, ["chunk", "cyclic", "random"])), run=["measure"])
+
+
 @query
 def worked_example(spark, d):
     return workloads.w14_worked_example(spark)
@@ -401,7 +407,8 @@ def speedup(spark, d):
 
 @query
 def amdahl_fit(spark, d):
-    fit = measures.amdahl_fit(workloads.work_by_parts(spark, d, serial=1000.0))
+    """What the busiest part's work fits as a serial and a divided share."""
+    fit = measures.amdahl_fit(workloads.work_by_parts(spark, d))
     return fit.select("run", F.round("serial", 2).alias("serial"), F.round("work", 0).alias("work"))
 
 
@@ -417,9 +424,7 @@ def footprint_curve(spark, d):
 
 @query
 def seed_sweep(spark, d):
-    work = materialize(workloads.entry_work(spark, d), "entry-work")
-    sweep = policies.seed_sweep(work, F.col("candidates"), P, list(range(1, 6)))
-    return measures.load_imbalance(sweep, P, ["seed"]).select("seed", "t_max", "li")
+    return workloads.w20_seed_sweep(spark, d)
 
 
 @query
@@ -479,5 +484,87 @@ def policy_pivot(spark, d):
 
 
 @query
-def li_by_modifications(spark, d):
-    return workloads.w08_imbalance(spark, d, Settings(), [("none", 0), ("M", 2)])
+def group_histogram(spark, d):
+    return grouping.group_histogram(grouped(spark, d))
+
+
+@query
+def group_by_kmers(spark, d):
+    keyed = grouping.group_by_kmers(ranked(spark, d))
+    return grouping.group_by_key(keyed, ["group_key"], ["rank"]).select("rank", "group_key", "pos")
+
+
+@query
+def clustered_database_missed2(spark, d):
+    return workloads.w01_clustered_database(spark, d)
+
+
+@query
+def whole_search_missed2(spark, d):
+    return workloads.w04_whole_search(spark, d)
+
+
+@query
+def index_growth(spark, d):
+    return workloads.w06_index_sizes(spark, d)
+
+
+@query
+def top_peaks_100(spark, d):
+    """Spectra with so much noise that most have over 100 peaks: the rule of the 100 most intense acts."""
+    return workloads.peaks(spark, d, noise=70).groupBy("query_id").agg(F.count("*").alias("n"), F.min("inten").alias("least"), F.sum("mz_ud").alias("mz_sum"))
+
+
+@query
+def part_deviation(spark, d):
+    """How far the parts' sketches are from each other, by policy."""
+    r, out = ranked(spark, d), None
+    for policy in ("chunk", "cyclic", "random"):
+        one = measures.profile_deviation(measures.part_profile(policies.deal(r, policy, P), P), ["n", "mean_len", "mean_mass", "n_ions"])
+        one = one.select(F.lit(policy).alias("policy"), *[F.round(c, 9).alias(c) for c in one.columns])
+        out = one if out is None else out.union(one)
+    return out
+
+
+@query
+def li_orders(spark, d):
+    return measures.load_imbalance(workloads.order_work(spark, d), P, ["input_order", "policy", "measure"])
+
+
+@query
+def li_units(spark, d):
+    return workloads.imbalance(workloads.unit_work(spark, d))
+
+
+#: Sizes of the growing index whose searches are registered: modification set, most modified residues, missed cleavages.
+SIZES = {"M1": ("M", 1, 0), "M2": ("M", 2, 0), "MNQ1": ("M+NQ", 1, 0), "all1": ("all", 1, 0), "missed2": ("none", 0, 2)}
+
+
+def _grown(name: str, mods: str, most: int, missed: int) -> None:
+    def run(spark, d):
+        return workloads.w08_imbalance(spark, d, mods, most, Settings(missed=missed))
+
+    run.__name__ = f"li_grown_{name}"
+    query(run)
+
+
+for _name, _how in SIZES.items():
+    _grown(_name, *_how)
+
+
+@query
+def measured_speedup(spark, d):
+    """Seconds of building and searching at 1 to 16 parts, their speedup and the serial seconds they fit (measured: differs by run)."""
+    return workloads.w12_measured_speedup(spark, d)
+
+
+@query
+def li_task_time(spark, d):
+    """Load imbalance of measured task seconds beside that of counts (measured: differs by run)."""
+    return measures.task_imbalance(materialize(workloads.task_times(spark, d), "task-times"), P)
+
+
+@query
+def measured_footprint(spark, d):
+    """Bytes of written indices per million entries (depends on the files' encoding)."""
+    return workloads.measured_footprint(spark, d)

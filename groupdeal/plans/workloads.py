@@ -12,9 +12,9 @@ from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
 from groupdeal.functions import measures
-from groupdeal.operators import digest, grouping, ordering, policies, search, spectra
-from groupdeal.plans.durable import materialize
-from groupdeal.settings import MODIFICATION_SETS, MODIFICATIONS, Settings
+from groupdeal.operators import digest, grouping, mapping, ordering, policies, search, spectra
+from groupdeal.plans.durable import materialize, once, scratch
+from groupdeal.settings import MODIFICATION_SETS, MODIFICATIONS, PAPER_SETTINGS, Settings
 
 P = 16
 POLICIES = ("chunk", "chunk_lex", "cyclic", "random", "serpentine", "hash")
@@ -31,8 +31,8 @@ def peptides(spark: SparkSession, d: str, s: Settings = Settings()) -> DataFrame
 
 
 def ranked(spark: SparkSession, d: str, s: Settings = Settings()) -> DataFrame:
-    """Peptides in canonical order, written once: every later step reads ranks instead of digesting again."""
-    return materialize(ordering.rank_length_lex(materialize(peptides(spark, d, s), "peptides")), "ranked")
+    """Peptides in canonical order, made once: every later step reads ranks instead of digesting again."""
+    return once(spark, table(spark, d, "documents"), ("ranked", s.missed, s.length, s.mass_ud), lambda: ordering.rank_length_lex(materialize(peptides(spark, d, s), "peptides")))
 
 
 def grouped(spark: SparkSession, d: str, s: Settings = Settings()) -> DataFrame:
@@ -51,12 +51,18 @@ def queries_of(spark: SparkSession, d: str, source: str = "benchmark") -> DataFr
     return ordering.rank_length_lex(found).withColumnRenamed("rank", "query_id")
 
 
-def peaks(spark: SparkSession, d: str, source: str = "benchmark", k: int = 100) -> DataFrame:
-    return spectra.top_peaks(spectra.query_spectra(queries_of(spark, d, source)), k)
+def peaks(spark: SparkSession, d: str, source: str = "benchmark", k: int = 100, noise: int = 20) -> DataFrame:
+    name = "conversations" if source == "conversations" else "benchmark"
+    return once(spark, table(spark, d, name), ("peaks", source, k, noise), lambda: spectra.top_peaks(spectra.query_spectra(queries_of(spark, d, source), noise=noise), k))
 
 
 def index(spark: SparkSession, d: str, policy: str = "cyclic", p: int = P) -> DataFrame:
-    return search.build_index(search.number_locals(policies.deal(ranked(spark, d), policy, p)), p)
+    return search.build_index(mapping.number_locals(ranked(spark, d), policy, p), p)
+
+
+def entries_with(spark: SparkSession, d: str, mods: str, most: int, s: Settings = Settings()) -> DataFrame:
+    """Index entries of a modification set with at most ``most`` modified residues, in clustered order."""
+    return spectra.number_entries(ranked(spark, d, s), {r: MODIFICATIONS[r] for r in MODIFICATION_SETS[mods]}, most)
 
 
 def spread_out(entries: DataFrame) -> DataFrame:
@@ -74,28 +80,29 @@ def entry_work(spark: SparkSession, d: str, entries: DataFrame | None = None, qu
     """Work of every entry over all queries: candidates, postings touched, ions held."""
     e = ranked(spark, d) if entries is None else entries
     q = peaks(spark, d, queries)
-    if "mods" in e.columns:  # modified entries take the joined search
-        h = search.hits(search.postings(spread_out(e), keep=("rank",)), q).groupBy("query_id", "rank").agg(F.count("*").alias("shared"))
-        w = h.groupBy("rank").agg(F.count_if(F.col("shared") >= 4).alias("candidates"), F.sum("shared").alias("postings"))
-    else:
-        w = search.work_blocks(spread_out(e), q)
+    w = search.work_blocks(spread_out(e), q)
     return e.join(w, "rank", "left").fillna(0, ["candidates", "postings"]).withColumn("ions", 2 * (F.length("seq") - 1))
 
 
+def base_work(spark: SparkSession, d: str, queries: str = "benchmark") -> DataFrame:
+    """Work of the unmodified entries: one search for all policies, parts and measures."""
+    return once(spark, table(spark, d, "documents"), ("entry-work", queries), lambda: entry_work(spark, d, None, queries))
+
+
 def _long(work: DataFrame) -> DataFrame:
     return work.groupBy("policy", "part_id").agg(*[F.sum(m).cast("double").alias(m) for m in ("candidates", "postings", "ions")]).unpivot(["policy", "part_id"], ["candidates", "postings", "ions"], "measure", "t")
 
 
 def policy_work(spark: SparkSession, d: str, names: list[str] | None = None, entries: DataFrame | None = None, queries: str = "benchmark", p: int = P) -> DataFrame:
-    """``(policy, part_id, measure, t)`` for every policy over one search."""
-    work = materialize(entry_work(spark, d, entries, queries), "entry-work")
-    out = None
+    """``(policy, part_id, measure, t)`` for every policy over one search. Modified entries are shuffled by their rank."""
+    work = base_work(spark, d, queries) if entries is None else materialize(entry_work(spark, d, entries, queries), "entry-work")
+    key, out = "rank" if "base_rank" in work.columns else "seq", None
     for policy in names or POLICIES:
         if policy == "chunk_lex":
             lex = ordering.rank_by_prefix(work.withColumnRenamed("rank", "_r"), [F.col("seq"), F.col("_r")], [F.left("seq", F.lit(2))])
             dealt = policies.deal_chunk(lex, p)
         else:
-            dealt = policies.deal(work, policy, p)
+            dealt = policies.deal_random(work, p, key=key) if policy == "random" else policies.deal(work, policy, p)
         one = _long(dealt.select("part_id", "candidates", "postings", "ions", F.lit(policy).alias("policy")))
         out = one if out is None else out.unionByName(one)
     return out
@@ -104,7 +111,7 @@ def policy_work(spark: SparkSession, d: str, names: list[str] | None = None, ent
 def scope_work(spark: SparkSession, d: str, p: int = P) -> DataFrame:
     """Policies restarted in every group, beside the global ones."""
     g = materialize(grouped(spark, d), "grouped")
-    work = materialize(entry_work(spark, d, g), "entry-work")
+    work = materialize(base_work(spark, d).join(g.select("rank", "group_id", "pos"), "rank"), "grouped-work")
     out = None
     for name, how in {"cyclic": {}, "cyclic_per_group": {"scope": "per_group"}, "random": {}, "random_per_group": {"scope": "per_group"}, "random_per_group_fixed": {"scope": "per_group", "rotation": False}}.items():
         one = _long(policies.deal(work, name.split("_")[0], p, **how).select("part_id", "candidates", "postings", "ions", F.lit(name).alias("policy")))
@@ -127,28 +134,61 @@ def query_spreads(spark: SparkSession, d: str, p: int = P) -> DataFrame:
     return out.select("policy", "n_queries", F.round("mean_ratio", 9).alias("mean_ratio"), F.round("min_ratio", 9).alias("min_ratio"), F.round("max_ratio", 9).alias("max_ratio"))
 
 
-def work_by_parts(spark: SparkSession, d: str, serial: float = 0.0, counts: tuple[int, ...] = (1, 2, 4, 8, 16)) -> DataFrame:
-    """``(run, p, t)``: postings touched by the busiest part under cyclic dealing, plus a serial part."""
-    work = materialize(entry_work(spark, d).select("rank", "postings"), "entry-work")
+def work_by_parts(spark: SparkSession, d: str, counts: tuple[int, ...] = (1, 2, 4, 8, 16)) -> DataFrame:
+    """``(run, p, t)``: postings touched by the busiest part under cyclic dealing."""
+    work = base_work(spark, d).select("rank", "postings")
     out = None
     for p in counts:
-        one = work.groupBy((F.col("rank") % p).alias("part")).agg(F.sum("postings").alias("t")).agg(F.lit("cyclic").alias("run"), F.lit(p).alias("p"), (F.max("t").cast("double") + serial).alias("t"))
+        one = work.groupBy((F.col("rank") % p).alias("part")).agg(F.sum("postings").alias("t")).agg(F.lit("cyclic").alias("run"), F.lit(p).alias("p"), F.max("t").cast("double").alias("t"))
         out = one if out is None else out.union(one)
     return out
 
 
-def index_sizes(spark: SparkSession, d: str, sets: tuple[tuple[str, int], ...] = (("none", 0), ("M", 2), ("all", 1)), counts: tuple[int, ...] = (1, 2, 4, 8, 16)) -> DataFrame:
-    """``(run, p, n_entries, n_ions)`` for growing modification settings."""
-    base = materialize(peptides(spark, d), "peptides")
-    out = None
+#: Modification sets by growing index, with the most modified residues of a peptide.
+GROWTH = tuple((name, k) for name in ("M", "M+NQ", "all") for k in (1, 2, 5))
+
+
+def index_sizes(spark: SparkSession, d: str, sets: tuple[tuple[str, int], ...] = (("none", 0), *GROWTH), counts: tuple[int, ...] = (1, 2, 4, 8, 16), s: Settings = Settings()) -> DataFrame:
+    """``(run, p, n_entries, n_ions)`` for growing modification settings, by closed forms: no variant is made."""
+    base, out = ranked(spark, d, s), None
     for name, k in sets:
-        mods = {r: MODIFICATIONS[r] for r in MODIFICATION_SETS[name]}
-        e = spectra.expand_variants(base, mods, k).agg(F.lit(f"{name}-{k}").alias("run"), F.count("*").alias("n_entries"), F.sum(2 * (F.length("seq") - 1)).alias("n_ions"))
+        n = spectra.entries_of({r: MODIFICATIONS[r] for r in MODIFICATION_SETS[name]}, k)
+        e = base.agg(F.lit(f"{name}-{k}").alias("run"), F.sum(n).alias("n_entries"), F.sum(n * 2 * (F.length("seq") - 1)).alias("n_ions"))
         one = e.select("run", F.explode(F.array(*map(F.lit, counts))).alias("p"), "n_entries", "n_ions")
         out = one if out is None else out.union(one)
     return out
 
 
+def order_work(spark: SparkSession, d: str, p: int = P) -> DataFrame:
+    """``(input_order, policy, part_id, measure, t)``: chunk and cyclic on the order of the files, the canonical order,
+    letters alone and a hash; the last shows what dealing gives without any grouping."""
+    first = digest.dedupe(digest.digest(digest.proteins(table(spark, d, "documents")), 0), keep_sources=True).select("seq", "first_protein", "first_at")
+    work = materialize(base_work(spark, d).join(first, "seq"), "placed-work").withColumnRenamed("rank", "_rank")
+    orders = {
+        "given": ordering.rank_by_range(work, [F.col("first_protein"), F.col("first_at"), F.col("_rank")]),
+        "length_lex": work.withColumn("rank", F.col("_rank")),
+        "lex": ordering.rank_by_prefix(work, [F.col("seq")], [F.left("seq", F.lit(2))]),
+        "hash": ordering.rank_by_prefix(work.withColumn("_h", policies.seeded(7, "seq")), [F.col("_h"), F.col("_rank")], [F.left("_h", F.lit(2))]),
+    }
+    out = None
+    for name, r in orders.items():
+        r = materialize(r.select("rank", "candidates", "postings", "ions"), "reordered")
+        for policy in ("chunk", "cyclic"):
+            one = _long(policies.deal(r, policy, p).select("part_id", "candidates", "postings", "ions", F.lit(policy).alias("policy"))).withColumn("input_order", F.lit(name))
+            out = one if out is None else out.unionByName(one)
+    return out
+
+
+def unit_work(spark: SparkSession, d: str, mods: str = "M+NQ", most: int = 1, p: int = P) -> DataFrame:
+    """``(policy, part_id, measure, t)``: entries dealt one by one, and peptides dealt with all their variants."""
+    work, out = materialize(entry_work(spark, d, materialize(entries_with(spark, d, mods, most), "entries")), "entry-work"), None
+    for policy in ("chunk", "cyclic"):
+        for unit, dealt in (("entry", policies.deal(work, policy, p)), ("peptide", policies.deal_bases(work, policy, p))):
+            one = _long(dealt.select("part_id", "candidates", "postings", "ions", F.lit(f"{policy}_{unit}").alias("policy")))
+            out = one if out is None else out.unionByName(one)
+    return out
+
+
 def criterion_ablation(spark: SparkSession, d: str, p: int = P) -> DataFrame:
     """Does the criterion matter? Global deals ignore borders; per-group deals do not."""
     r = materialize(ranked(spark, d), "ranked")
@@ -161,56 +201,73 @@ def criterion_ablation(spark: SparkSession, d: str, p: int = P) -> DataFrame:
     return out
 
 
-def tidy(workload: str, d: DataFrame, dims: list[str], values: list[str]) -> DataFrame:
-    """``(workload, dims..., measure, value)``."""
-    return d.unpivot(dims, values, "measure", "value").withColumn("workload", F.lit(workload))
-
-
-def w01_clustered_database(spark: SparkSession, d: str, s: Settings = Settings()) -> DataFrame:
+def w01_clustered_database(spark: SparkSession, d: str, s: Settings = PAPER_SETTINGS) -> DataFrame:
+    """Groups of the database with up to 2 missed cleavages."""
     return grouping.group_stats(grouped(spark, d, s), s.max_group_size)
 
 
-def w04_whole_search(spark: SparkSession, d: str) -> DataFrame:
-    return measures.cpsm_stats(matches(spark, d))
+def w04_whole_search(spark: SparkSession, d: str, s: Settings = PAPER_SETTINGS) -> DataFrame:
+    """Candidates in all, and per query, over the database with up to 2 missed cleavages, unmodified."""
+    e = ranked(spark, d, s)
+    work = search.work_blocks(spread_out(e), peaks(spark, d))
+    n = queries_of(spark, d).agg(F.count("*").alias("n_queries"))
+    return work.agg(F.sum("candidates").alias("candidates"), F.sum("postings").alias("postings")).crossJoin(n).withColumn("per_query", F.col("candidates") / F.col("n_queries"))
 
 
 def w06_index_sizes(spark: SparkSession, d: str) -> DataFrame:
-    return index_sizes(spark, d, (("none", 0), ("M", 1), ("M", 2), ("M", 5), ("M+NQ", 1), ("M+NQ", 2), ("all", 1), ("all", 2)), (1,))
-
-
-def w07_memory(spark: SparkSession, d: str) -> DataFrame:
-    return measures.footprint(index_sizes(spark, d), BUCKETS)
-
-
-def w08_imbalance(spark: SparkSession, d: str, s: Settings, sets: list[tuple[str, int]], names: list[str] | None = None) -> DataFrame:
-    """Load imbalance by policy at 16 parts for growing indices."""
-    base = materialize(ranked(spark, d, s), "ranked")
+    """Entries and ions by missed cleavages, modification set and most modified residues, up to the method's setting."""
     out = None
-    for name, k in sets:
-        mods = {r: MODIFICATIONS[r] for r in MODIFICATION_SETS[name]}
-        entries = spectra.number_entries(base, mods, k) if k else base
-        one = imbalance(policy_work(spark, d, names or ["chunk", "cyclic", "random"], materialize(entries, "entries"))).withColumn("mods", F.lit(f"{name}-{k}"))
+    for missed in (0, 2):
+        one = index_sizes(spark, d, counts=(1,), s=Settings(missed=missed)).drop("p").withColumn("missed", F.lit(missed))
         out = one if out is None else out.union(one)
     return out
 
 
-def w09_query_times(spark: SparkSession, d: str, counts: tuple[int, ...] = (2, 4, 8, 16)) -> DataFrame:
-    """Measured seconds of index building and of search at p parts (w09 to w12: query time, total time, speedups)."""
-    rows = []
-    q = materialize(peaks(spark, d), "peaks")
-    e = materialize(ranked(spark, d), "ranked")
+def w08_imbalance(spark: SparkSession, d: str, mods: str, most: int, s: Settings = Settings(), names: tuple[str, ...] = ("chunk", "cyclic", "random")) -> DataFrame:
+    """Load imbalance by policy at 16 parts for one size of the growing index."""
+    entries = materialize(entries_with(spark, d, mods, most, s), "entries") if most else ranked(spark, d, s)
+    return imbalance(policy_work(spark, d, list(names), entries))
+
+
+def w09_times(spark: SparkSession, d: str, counts: tuple[int, ...] = (1, 2, 4, 8, 16)) -> DataFrame:
+    """Measured seconds ``(run, p, t)`` of index building, of search and of both at p parts; p = 1 is the one shared index."""
+    q, e, rows = peaks(spark, d), ranked(spark, d), []
     for p in counts:
-        t0 = time.perf_counter()
-        ix = materialize(search.build_index(search.number_locals(policies.deal(e, "cyclic", p)), p), "index")
-        t1 = time.perf_counter()
-        search.search(ix, q).write.format("noop").mode("overwrite").save()
-        rows.append(("query", p, time.perf_counter() - t1))
-        rows.append(("total", p, time.perf_counter() - t0))
+        with scratch(spark):
+            t0 = time.perf_counter()
+            ix = materialize(search.build_index(mapping.number_locals(e, "cyclic", p), p), "index")
+            t1 = time.perf_counter()
+            search.search(ix, q).write.format("noop").mode("overwrite").save()
+            t2 = time.perf_counter()
+        rows += [("build", p, t1 - t0), ("query", p, t2 - t1), ("total", p, t2 - t0)]
     return spark.createDataFrame(rows, "run string, p int, t double")
 
 
-def w13_cpu_speedup(spark: SparkSession, d: str) -> DataFrame:
-    return measures.cpu_speedup(imbalance(policy_work(spark, d)).where("measure = 'candidates'"))
+def w12_measured_speedup(spark: SparkSession, d: str) -> DataFrame:
+    """Speedup of measured seconds over the two-part run, with the serial seconds that they fit."""
+    times = materialize(w09_times(spark, d), "times")
+    return measures.speedup(times, 2).join(measures.amdahl_fit(times), "run")
+
+
+def task_times(spark: SparkSession, d: str, names: tuple[str, ...] = ("chunk", "cyclic", "random"), p: int = P) -> DataFrame:
+    """``(run, part_id, t)``: CPU seconds that the search of each part takes, measured inside its task."""
+    q, e, out = peaks(spark, d), ranked(spark, d), None
+    for policy in names:
+        one = search.timed_blocks(policies.deal(e, policy, p), q, p).select(F.lit(policy).alias("run"), "part_id", "t")
+        out = one if out is None else out.union(one)
+    return out
+
+
+def measured_footprint(spark: SparkSession, d: str, counts: tuple[int, ...] = (1, 16)) -> DataFrame:
+    """Bytes of the written partial indices, from file metadata, per million entries: the model's counterpart on disk."""
+    e, out = ranked(spark, d), None
+    n = e.agg(F.count("*").alias("n_entries"))
+    for p in counts:
+        ix = materialize(search.build_index(mapping.number_locals(e, "cyclic", p), p), "index")
+        size = ix.select(F.col("_metadata.file_path").alias("f"), F.col("_metadata.file_size").alias("b")).distinct().agg(F.sum("b").alias("bytes"))
+        one = size.crossJoin(n).select(F.lit(p).alias("p"), "n_entries", "bytes", (F.col("bytes") / F.col("n_entries") / 1000).alias("gb_per_million"))
+        out = one if out is None else out.union(one)
+    return out
 
 
 def w14_worked_example(spark: SparkSession) -> DataFrame:
@@ -225,9 +282,16 @@ def w15_price_balance(spark: SparkSession, d: str, window_cents: int = 5_000) ->
     r = ordering.rank_by_prefix(items, [F.col("cents"), F.col("l_orderkey"), F.col("l_linenumber")], [F.expr("cents div 10000")])
     r = materialize(r.select("rank", "cents"), "ranked")
     probes = table(spark, d, "orders").select(F.round(F.col("o_totalprice") * 100).cast("long").alias("q")).groupBy("q").agg(F.count("*").alias("m"))
-    near = probes.select("q", "m", F.explode(F.array(*[F.expr(f"q div {window_cents}") + k for k in (-1, 0, 1)])).alias("bucket"))
-    touched = r.withColumn("bucket", F.expr(f"cents div {window_cents}")).join(near, "bucket").where(F.abs(F.col("cents") - F.col("q")) <= window_cents).groupBy("rank").agg(F.sum("m").alias("t"))
-    work = materialize(r.join(touched, "rank", "left").fillna(0, ["t"]), "price-work")
+    # a window of twice the bucket's width is one whole bucket, the end of the one before and the start of the one after:
+    # running sums inside a bucket give both, so no pair of a probe and an item is made
+    w = window_cents
+    asked = r.select("cents").distinct()
+    ends = asked.select("cents", F.explode(F.array(*[F.struct(F.expr(f"cents div {w}" + f" + {k}").alias("bucket"), F.expr(f"cents % {w}").alias("off"), F.lit(k).alias("kind")) for k in (-1, 0, 1)])).alias("x")).select("cents", "x.*", F.lit(0).cast("bigint").alias("m"))
+    given = probes.select(F.lit(None).cast("bigint").alias("cents"), F.expr(f"q div {w}").alias("bucket"), F.expr(f"q % {w}").alias("off"), F.lit(0).alias("kind"), "m")
+    inside = Window.partitionBy("bucket").orderBy("off", "kind", F.col("cents").isNotNull()).rowsBetween(Window.unboundedPreceding, 0)
+    run = ends.union(given).withColumns({"_run": F.sum("m").over(inside), "_all": F.sum("m").over(Window.partitionBy("bucket"))}).where("cents IS NOT NULL")
+    touched = run.groupBy("cents").agg(F.sum(F.when(F.col("kind") == -1, F.col("_all") - F.col("_run")).when(F.col("kind") == 0, F.col("_all")).otherwise(F.col("_run"))).alias("t"))
+    work = materialize(r.join(touched, "cents", "left").fillna(0, ["t"]), "price-work")
     out = None
     for policy in ("chunk", "cyclic", "serpentine"):
         w = policies.deal(work, policy, P).groupBy("part_id").agg(F.sum("t").cast("double").alias("t"))
@@ -274,5 +338,5 @@ def w19_event_sessions(spark: SparkSession, d: str) -> DataFrame:
 
 
 def w20_seed_sweep(spark: SparkSession, d: str, seeds: int = 10) -> DataFrame:
-    work = materialize(entry_work(spark, d), "entry-work")
-    return measures.load_imbalance(policies.seed_sweep(work, F.col("candidates"), P, list(range(seeds))), P, ["seed"])
+    """Load imbalance of the random policy for every seed."""
+    return measures.load_imbalance(policies.seed_sweep(base_work(spark, d), F.col("candidates"), P, list(range(1, seeds + 1))), P, ["seed"]).select("seed", "t_max", "li")

@@ -4,6 +4,7 @@ import pytest
 from pyspark.sql import functions as F
 
 from groupdeal.functions import measures
+from groupdeal.functions.residues import peptide_mass
 from groupdeal.operators import digest, grouping, mapping, ordering, policies, search, spectra
 from groupdeal.plans import workloads
 from groupdeal.plans.queries import QUERIES
@@ -79,6 +80,69 @@ def test_window_scan_collects_non_neighbours(spark):
     assert [r["leader_rank"] for r in got] == [0, 1, 0]
 
 
+def serial_window(seqs, fails, size=20):
+    lead = [None] * len(seqs)
+    for i, s in enumerate(seqs):
+        if lead[i] is None:
+            for k in range(i, min(i + size, len(seqs))):
+                if lead[k] is None and (k == i or not fails(s, seqs[k])):
+                    lead[k] = i
+    return lead
+
+
+@pytest.mark.parametrize("kind", ["absolute", "normalized"])
+def test_window_scan_equals_serial_scan_across_blocks(spark, few, kind):
+    want = serial_window(few, FAILS[kind])
+    for block in (20, 47, 1000):
+        got = grouping.group_window_scan(rows_of(spark, few), CRITERIA[kind], block=block).orderBy("rank").collect()
+        assert [r["leader_rank"] for r in got] == want, block
+        places = {}
+        for r in got:
+            assert r["pos"] == places.setdefault(r["leader_rank"], 0)
+            places[r["leader_rank"]] += 1
+
+
+def test_kmer_groups_hold_similar_sequences(spark):
+    got = {r["seq"]: r["group_key"] for r in grouping.group_by_kmers(rows_of(spark, ["ACDEFGHIKL", "ACDEFGHIKL", "WWYYVVTTSS", "AC", ""])).collect()}
+    assert len(set(got.values())) == 4
+
+
+def test_heavy_prefixes_are_ranked_by_range(spark, few, monkeypatch):
+    monkeypatch.setattr(ordering, "MOST_PREFIX_ROWS", 5)
+    got = ordering.rank_length_lex(spark.createDataFrame([(s,) for s in few], "seq string").repartition(3)).orderBy("rank").collect()
+    assert [r["seq"] for r in got] == few and [r["rank"] for r in got] == list(range(len(few)))
+
+
+def test_profile_deviation_and_speedup_by_run(spark):
+    p = spark.createDataFrame([(0, 10.0), (1, 2.0), (2, 12.0)], "part_id int, n double")
+    assert measures.profile_deviation(p, ["n"]).first()["n"] == pytest.approx(0.75)
+    li = spark.createDataFrame([("a", "chunk", 4, 10.0, 8.0), ("a", "cyclic", 4, 5.0, 2.0), ("b", "chunk", 4, 30.0, 9.0), ("b", "cyclic", 4, 10.0, 3.0)], "size string, policy string, parts long, t_max double, wasted double")
+    got = {(r["size"], r["policy"]): (r["waste_speedup"], r["cpu_speedup"]) for r in measures.cpu_speedup(li, run=["size"]).collect()}
+    assert got == {("a", "chunk"): (1, 1), ("a", "cyclic"): (4, 2), ("b", "chunk"): (1, 1), ("b", "cyclic"): (3, 3)}
+
+
+def test_closed_count_of_variants(spark):
+    d = rows_of(spark, ["NAQKCM", "AAGG", "M" * 9, "NQKCM" * 5])
+    for k in (0, 1, 2, 5):
+        want = {r["rank"]: r["count"] for r in spectra.expand_variants(d.withColumn("mass_ud", F.lit(0).cast("long")), MODIFICATIONS, k).groupBy("rank").count().collect()}
+        assert {r["rank"]: r["n"] for r in d.select("rank", spectra.entries_of(MODIFICATIONS, k).alias("n")).collect()} == want
+
+
+def test_modified_entries_in_blocks_equal_brute_force(spark, few):
+    e = rows_of(spark, few[-12:]).withColumn("mass_ud", peptide_mass())
+    q = spectra.top_peaks(spectra.query_spectra(e.where("rank % 3 = 0").withColumnRenamed("rank", "query_id")))
+    v = spectra.number_entries(e, MODIFICATIONS, 1)
+    rows = lambda d: {(r["query_id"], r["rank"], r["shared"]) for r in d.collect()}
+    assert rows(search.search_blocks(v, q, keep=("rank",))) == rows(search.search_bruteforce(v, q, keep=("rank",)))
+
+
+def test_bases_take_their_variants_along(spark, few):
+    e = spectra.number_entries(rows_of(spark, few[:50]).withColumn("mass_ud", F.lit(0).cast("long")), MODIFICATIONS, 1)
+    for policy in ("chunk", "cyclic", "random"):
+        d = policies.deal_bases(e, policy, 4)
+        assert d.count() == e.count() and d.groupBy("base_rank").agg(F.count_distinct("part_id").alias("n")).where("n > 1").isEmpty()
+
+
 def test_digest_rules(spark):
     one = spark.createDataFrame([(1, "AKPRCDEFGHKA")], "protein_id long, seq string")
     got = digest.digest(one, 1, (1, 40), (0, 10**12))
@@ -95,8 +159,14 @@ def test_policies_cover_and_balance(spark, n, p):
         d = policies.deal(r, policy, p)
         counts = {x["part_id"]: x["n"] for x in d.groupBy("part_id").agg(F.count("*").alias("n")).collect()}
         assert sum(counts.values()) == n and max(counts.values()) - (min(counts.values()) if len(counts) == p else 0) <= 1
+        numbered = mapping.number_locals(r, policy, p)
+        locals_of = {}
+        for x in numbered.collect():
+            locals_of.setdefault(x["part_id"], []).append(x["local_idx"])
+        assert all(sorted(v) == list(range(len(v))) for v in locals_of.values()), policy
+        assert numbered.select("rank", "part_id").exceptAll(d.select("rank", "part_id")).isEmpty()
         if policy in ("chunk", "cyclic"):
-            m = mapping.build_mapping(d).withColumn("n", F.lit(n))
+            m = mapping.build_mapping(r, policy, p).withColumn("n", F.lit(n))
             assert m.where(mapping.virtual_to_rank(policy, "part_id", "local_idx", "n", p) != F.col("entry_rank")).count() == 0
             assert m.where(mapping.local_number(policy, "entry_rank", "n", p) != F.col("local_idx")).count() == 0
     if (n, p) == (10, 4):
@@ -133,7 +203,7 @@ def test_ladders_and_variants(spark):
 
 @pytest.fixture(scope="module")
 def small_search(spark, few):
-    e = rows_of(spark, few).withColumn("mass_ud", digest.peptide_mass())
+    e = rows_of(spark, few).withColumn("mass_ud", peptide_mass())
     q = spectra.query_spectra(e.where("rank % 40 = 0").withColumnRenamed("rank", "query_id"))
     return e.cache(), spectra.top_peaks(q).cache()
 
@@ -143,9 +213,9 @@ def test_search_is_the_same_under_every_policy_and_equals_brute_force(spark, sma
     want = {(r["query_id"], r["rank"], r["shared"]) for r in search.search_bruteforce(e, q, keep=("rank",)).collect()}
     assert want
     for policy in ("chunk", "cyclic", "random"):
-        d = policies.deal(e, policy, 4)
-        m = search.search(search.build_index(search.number_locals(d), 4), q)
-        got = m.join(mapping.build_mapping(d), ["part_id", "local_idx"]).collect()
+        d = mapping.number_locals(e, policy, 4)
+        m = search.search(search.build_index(d, 4), q)
+        got = m.join(d.select("part_id", "local_idx", F.col("rank").alias("entry_rank")), ["part_id", "local_idx"]).collect()
         assert {(r["query_id"], r["entry_rank"], r["shared"]) for r in got} == want
     truth = q.select("query_id", F.col("query_id").alias("entry_rank")).distinct()
     r = measures.recall(truth, spark.createDataFrame([x[:2] for x in want], "query_id long, entry_rank long")).first()
@@ -163,7 +233,7 @@ def test_search_parameters_are_monotone(small_search):
 
 def test_search_plan_has_no_shuffle_after_the_join(spark, small_search):
     e, q = small_search
-    plan = search.search(search.build_index(search.number_locals(policies.deal(e, "cyclic", 4)), 4), q)._jdf.queryExecution().executedPlan().toString()
+    plan = search.search(search.build_index(mapping.number_locals(e, "cyclic", 4), 4), q)._jdf.queryExecution().executedPlan().toString()
     above = plan[: plan.index("BroadcastHashJoin")]
     assert "Exchange" not in above
 

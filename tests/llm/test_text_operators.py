@@ -367,3 +367,17 @@ def test_secret_labels(spark, given):
     findings = spark.createDataFrame([(i, 8 if i < 4 else 0, int(i < 4)) for i in range(8)], "doc_id long, start long, label int") if given else None
     got = {r["doc_id"]: r["is_secret"] for r in secret_forest.scan_secrets(d, findings).collect()}
     assert all(got[i] for i in range(4)) and not any(got[i] for i in range(4, 8))
+
+
+def test_short_and_odd_values(spark):
+    texts = ["export PASSWORD='aK93!xQz$7'", "pwd: hunter.Zq81@x.", "my password is long", "the key = value of it", "secret: abc"]
+    got = {(r["doc_id"], r["value"]) for r in secret_forest.candidates(docs(spark, texts)).collect()}
+    assert got == {(0, "aK93!xQz$7"), (1, "hunter.Zq81@x")}
+
+
+def test_forest_on_kept_out_findings(spark):
+    rows = secret_forest.kept_out_quality(spark, docs(spark, ["plain words alone", "plain words again"]), each=80).collect()
+    assert {(r["kind"], r["label"]) for r in rows} == {(k, float(k < 5)) for k in range(13)}
+    hit = sum(r["flagged"] for r in rows if r["label"] == 1)
+    false = sum(r["flagged"] for r in rows if r["label"] == 0)
+    assert hit >= 0.95 * sum(r["n"] for r in rows if r["label"] == 1) and false <= 0.05 * (hit + false), rows

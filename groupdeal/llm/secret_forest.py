@@ -21,8 +21,11 @@ from groupdeal.llm.common import BLANKS, materialize
 SECRET_WORDS = r"(?i)(secret|token|passw(?:or)?d|pwd|api[_\- ]?key|access[_\- ]?key|auth|credential|private|bearer)"
 HARMLESS_WORDS = r"(?i)(example|dummy|sample|placeholder|test|sha1|sha256|md5|checksum|digest|commit|uuid|https?:|href|src=|base64)"
 PATH_WORDS = r"(?i)(test|example|sample|doc|mock|fixture)"
-#: A value of 8 characters and more that is assigned to a secret word, in a wider alphabet; a closing full stop is not part of it.
-ASSIGNED = r"(?<=(?:[sS]ecret|SECRET|[tT]oken|TOKEN|[pP]assword|PASSWORD|[pP]asswd|PASSWD|pwd|PWD|[kK]ey|KEY)[\"']?\s{0,3}[:=]\s{0,3}[\"'`]?)[A-Za-z0-9+/_\-.!@$%^&*#~?]{7,}[A-Za-z0-9+/_\-!@$%^&*#~=]={0,2}"
+#: What stands before a value that is assigned to a secret word.
+BEFORE = r"(?:[sS]ecret|SECRET|[tT]oken|TOKEN|[pP]assword|PASSWORD|[pP]asswd|PASSWD|pwd|PWD|[kK]ey|KEY)[\"']?\s{0,3}[:=]\s{0,3}[\"'`]?"
+#: A value of 8 characters and more after it, in a wider alphabet; a closing full stop is not part of it. Cheap looks
+#: back come first, so that the long one is tried only behind a colon or an equals sign.
+ASSIGNED = r"(?<=[:=\"'`\s])(?<=[:=]\s{0,3}[\"'`]?)(?<=" + BEFORE + r")[A-Za-z0-9+/_\-.!@$%^&*#~?]{7,}[A-Za-z0-9+/_\-!@$%^&*#~=]={0,2}"
 #: What a secret is else written with, in runs of at least 20; a closing run of = belongs to it.
 RUN = r"(?<![A-Za-z0-9+/_\-])[A-Za-z0-9+/_\-]{20,}={0,2}"
 CANDIDATE = f"{ASSIGNED}|{RUN}"
@@ -145,14 +148,16 @@ def score(model: RandomForestClassificationModel, features: DataFrame) -> DataFr
 
 
 def features_of_findings(findings: DataFrame, grams: DataFrame) -> DataFrame:
-    """Features, label and kind of every candidate in labelled lines."""
-    return with_features(candidates(findings), grams).join(findings.select(F.col("doc_id").alias("_d"), "label", "kind"), F.col("doc_id") == F.col("_d")).drop("_d")
+    """Features, label and kind of every candidate in labelled lines, both stored: their expressions are large."""
+    findings = materialize(findings, "findings")
+    f = with_features(candidates(findings), grams).join(findings.select(F.col("doc_id").alias("_d"), "label", "kind"), F.col("doc_id") == F.col("_d")).drop("_d")
+    return materialize(f, "finding-features")
 
 
 def kept_out_quality(spark: SparkSession, docs: DataFrame, cutoff: float = 0.5, each: int = 250) -> DataFrame:
     """Per kind of labelled line ``kind, label, n, flagged`` over a quarter that took no part in training: what
     precision and recall are counted from."""
-    f = materialize(features_of_findings(labelled_findings(spark, each), dictionary_grams(docs.select("text"))), "kept-out")
+    f = features_of_findings(labelled_findings(spark, each), dictionary_grams(docs.select("text")))
     out = F.pmod(F.xxhash64("doc_id"), F.lit(4)) == 0
     scored = score(fit_forest(f.where(~out)), f.where(out))
     return scored.groupBy("kind", "label").agg(F.count("*").alias("n"), F.sum((F.col("score") >= cutoff).cast("int")).alias("flagged"))

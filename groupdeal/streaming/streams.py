@@ -30,6 +30,11 @@ def work_by_window(events: DataFrame, p: int, length: str = "1 day", slide: str
     return e.groupBy(w.alias("w"), F.pmod("user_id", F.lit(p)).cast("int").alias("part_id")).agg(F.sum("value").alias("t")).select(F.col("w.start").alias("start"), "part_id", "t")
 
 
+def late_rows(query) -> int:
+    """Rows that a query dropped because they came later than its watermark, over the progress that it still holds."""
+    return sum(s.numRowsDroppedByWatermark for p in query.recentProgress for s in p.stateOperators)
+
+
 def imbalance_sink(p: int, write: Callable[[DataFrame, int], None]) -> Callable[[DataFrame, int], None]:
     """foreachBatch function: load imbalance of the windows that closed in a batch."""
     return lambda batch, i: write(measures.load_imbalance(batch, p, ["start"]), i)

@@ -101,7 +101,8 @@ def labelled_findings(spark: SparkSession, each: int = 250, seed: int = 9) -> Da
     mixed = F.regexp_replace(F.base64(F.unhex(hexa)), "[^A-Za-z0-9]", "")
     cut = lambda c, least, most: F.substring(c, F.lit(1), F.lit(least) + F.conv(F.substring(draw("n"), 1, 6), 16, 10).cast("int") % (most - least + 1))
     pick = lambda salt, *of: F.element_at(F.array(*map(F.lit, of)), 1 + F.conv(F.substring(draw(salt), 1, 6), 16, 10).cast("int") % len(of))
-    word = lambda salt: F.concat(*[pick(f"{salt}{i}", "en", "tion", "the", "ver", "al", "is", "ment", "or", "un", "eau", "lich", "ado") for i in range(3)])
+    syllables = F.array(*map(F.lit, ("en", "tion", "the", "ver", "al", "is", "ment", "or", "un", "eau", "lich", "ado")))
+    word = lambda salt: F.array_join(F.transform(F.array(*[F.substring(draw(salt), 1 + 6 * i, 6) for i in range(3)]), lambda x: F.element_at(syllables, 1 + F.conv(x, 16, 10).cast("int") % 12)), "")
     said = F.concat_ws(" ", word("u"), word("v"))
     name = pick("s", "token", "secret", "password", "api_key", "access_key")
     quote = pick("q", '"', "'")

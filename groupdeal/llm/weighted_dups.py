@@ -3,8 +3,9 @@
 1. Corpus pass: how many documents hold a shingle of each of 2^18 hash cells (one distributed count; the table of
    shares that workers get has a fixed size).
 2. Signature pass: improved consistent weighted samples of every whole text, banded.
-3. Buckets are resolved by stars on ever finer buckets instead of all pairs, see ``resolve_buckets``; each examined
-   pair is verified by the weighted Jaccard similarity of the whole texts.
+3. Buckets are resolved by stars on ever finer buckets, then all pairs that these leave in different components are
+   compared block against block, see ``resolve_buckets``; each examined pair is verified by the weighted Jaccard
+   similarity of the whole texts.
 4. Linked texts form components; copies of a text share its class.
 
 IDF is damped to the range [1, 1 + IDF_SPAN]: shingles of a large group of near copies are frequent, and full IDF
@@ -36,6 +37,10 @@ STEPS = ((1, 2, 3), (4, 5), (6, 7, 8, 9, 10, 11))
 CENTRES = 12
 #: Members of a star that one task compares.
 STAR_ROWS = 512
+#: Members of a block in the exact comparison of what the stars leave apart, and shingles that it holds at once.
+BLOCK_ROWS, BLOCK_SHINGLES = 256, 4096
+#: What rounding may take from a similarity of a block; pairs that near the threshold are computed again.
+BLOCK_MARGIN = 1e-3
 RESULT = {"class_id", "kept"}
 _MIX = np.uint64(0x9E3779B97F4A7C15)
 _STEP = np.uint64(0x100000001B3)
@@ -257,6 +262,89 @@ def star_similarities(pairs: DataFrame, vectors: DataFrame, levels_at) -> DataFr
     return dealt.mapInArrow(_verify(levels_at), f"a {kind}, b {kind}, sim double")
 
 
+def _occurrences(h: np.ndarray) -> np.ndarray:
+    """A number for each (shingle, how often it came before): common ones of two texts are the lesser counts."""
+    new = np.append(True, h[1:] != h[:-1])[: len(h)]
+    at = np.arange(len(h))
+    return (h.astype(np.uint64) << np.uint64(32)) | (at - np.maximum.accumulate(np.where(new, at, 0))).astype(np.uint64)
+
+
+def _block_links(levels_at, threshold: float):
+    """A link for every two labels with a pair that meets the threshold, of all pairs of a left and a right member
+    (``side`` 0, 1, or 2 for both)."""
+
+    def run(t: pa.Table) -> pa.Table:
+        levels = np.frombuffer(levels_at.value, np.uint8).astype(np.int64)
+        label, side, v = t.column("label").to_pylist(), t.column("side").to_numpy(), [np.frombuffer(x, np.uint32) for x in t.column("v").to_pylist()]
+        code = np.unique(np.array([str(x) for x in label]), return_inverse=True)[1]
+        row = np.repeat(np.arange(len(v)), [len(x) for x in v])
+        token, at, n = np.unique(np.concatenate([_occurrences(x) for x in v]), return_inverse=True, return_counts=True)
+        w = weights(np.ones(len(token)), levels[(token >> np.uint64(64 - CELL_BITS)).astype(np.int64)])
+        whole = np.bincount(row, w[at], len(v))
+        # a text needs the threshold's share of its weight in shingles that some other text here has too
+        able = np.bincount(row, np.where(n[at] > 1, w[at], 0), len(v)) >= (threshold - BLOCK_MARGIN) * whole
+        left, right = np.flatnonzero(able & (side != 1)), np.flatnonzero(able & (side != 0))
+        low = np.zeros((len(left), len(right)))
+        if low.size:
+            used = (n[at] > 1) & able[row]
+            feature, column = np.unique(at[used], return_inverse=True)
+            order = np.argsort(column, kind="stable")
+            column, owner = column[order], row[used][order]
+            for lo in range(0, len(feature), BLOCK_SHINGLES):
+                a, b = np.searchsorted(column, [lo, lo + BLOCK_SHINGLES])
+                held = np.zeros((len(v), min(BLOCK_SHINGLES, len(feature) - lo)), np.float32)
+                held[owner[a:b], column[a:b] - lo] = 1
+                low += (held[left] * w[feature[lo : lo + BLOCK_SHINGLES]].astype(np.float32)) @ held[right].T
+        i, j = np.nonzero((low >= (threshold - BLOCK_MARGIN) * (whole[left][:, None] + whole[right][None, :] - low)) & (code[left][:, None] != code[right][None, :]))
+        done, ends, bags = set(), [], {}
+        for x, y in zip(left[i].tolist(), right[j].tolist(), strict=True):
+            both = (min(code[x], code[y]), max(code[x], code[y]))
+            if both not in done:
+                for z in (x, y):
+                    if z not in bags:
+                        s, tf = np.unique(v[z], return_counts=True)
+                        bags[z] = s, weights(tf, levels[s >> np.uint32(32 - CELL_BITS)])
+                if similarity(bags[x], bags[y]) >= threshold:
+                    done.add(both)
+                    ends.append((x, y))
+        ids = t.column("id").combine_chunks()
+        return pa.table({"a": ids.take(pa.array([x for x, _ in ends], pa.int64())), "b": ids.take(pa.array([y for _, y in ends], pa.int64()))})
+
+    return run
+
+
+def block_links(buckets: DataFrame, vectors: DataFrame, levels_at, threshold: float) -> DataFrame:
+    """Links between members of different labels in the same bucket, from all pairs of them: ``buckets(key, id, label)``.
+
+    A bucket is dealt into blocks, many for a label with many members, shared ones for the labels with few, and every
+    two blocks meet in a task unless both hold the same label only. Texts travel once a pair of blocks.
+    """
+    kind = buckets.schema["id"].dataType.simpleString()
+    per = buckets.groupBy("key", "label").agg(F.count("*").alias("n")).withColumn("own", F.col("n") >= BLOCK_ROWS)
+    few = per.where("NOT own").groupBy("key").agg(F.sum("n").alias("_few"))
+    placed = buckets.join(per, ["key", "label"]).join(few, "key", "left")
+    salt = F.pmod(F.xxhash64("id"), F.ceil(F.when(F.col("own"), F.col("n")).otherwise(F.col("_few")) / BLOCK_ROWS))
+    placed = materialize(placed.select("key", "id", "label", "own", F.concat_ws(" ", salt.cast("string"), F.when(F.col("own"), F.col("label").cast("string"))).alias("block")), "blocks")
+    x = placed.groupBy("key", "block").agg(F.first("own").alias("own"), F.first("label").alias("label"))
+    y = x.select("key", F.col("block").alias("_b"), F.col("own").alias("_own"), F.col("label").alias("_l"))
+    met = x.join(y, "key").where("block <= _b AND NOT (own AND _own AND label = _l)")
+    sides = F.when(F.col("block") == F.col("_b"), F.expr("array(struct(block AS block, 2 AS side))")).otherwise(F.expr("array(struct(block AS block, 0 AS side), struct(_b AS block, 1 AS side))"))
+    met = met.select("key", F.xxhash64("key", "block").alias("x"), F.xxhash64("key", "_b").alias("y"), F.explode(sides).alias("s")).select("key", "x", "y", "s.*")
+    dealt = placed.select("key", "block", "id", "label").join(met, ["key", "block"]).join(vectors, "id").select("key", "x", "y", "side", "id", "label", "v")
+    return dealt.groupBy("key", "x", "y").applyInArrow(_block_links(levels_at, threshold), f"a {kind}, b {kind}")
+
+
+def pair_links(verify, threshold: float):
+    """The same as ``block_links``, pair by pair through ``verify``."""
+
+    def run(buckets: DataFrame) -> DataFrame:
+        other = buckets.select("key", F.col("id").alias("b"), F.col("label").alias("_l"))
+        pairs = buckets.withColumnRenamed("id", "a").join(other, "key").where("a < b AND label <> _l").select("a", "b").distinct()
+        return verify(pairs).where(F.col("sim") >= threshold).select("a", "b")
+
+    return run
+
+
 def labels_of(links: DataFrame, score: DataFrame) -> DataFrame:
     """``(node, label)``: equal labels mean one component, though not the reverse.
 
@@ -272,8 +360,8 @@ def labels_of(links: DataFrame, score: DataFrame) -> DataFrame:
     return up
 
 
-def resolve_buckets(members: DataFrame, bands_of: DataFrame, verify, threshold: float) -> DataFrame | None:
-    """Links ``(a, b)`` that make the components of all buckets, with work in proportion to their members.
+def resolve_buckets(members: DataFrame, bands_of: DataFrame, verify, threshold: float, rest=None) -> DataFrame | None:
+    """Links ``(a, b)`` that make the components of all buckets: as if all pairs of every bucket were compared.
 
     ``members(band, key, id)``; ``bands_of(id, bands)``. A bucket of at most ``SMALL`` members is compared pair by
     pair. In a larger one every member is compared with two centres: the member with the largest crowd in all its
@@ -281,12 +369,14 @@ def resolve_buckets(members: DataFrame, bands_of: DataFrame, verify, threshold:
     band, so that a text meets many centres over its bands. A bucket whose members then are one component is done.
     The others are split by further bands (``STEPS``; the first step tries three bands, each on its own), the finer
     buckets get centres of their own, and pairs that are compared already or are known to be in one component are
-    left out. No bucket is capped: a member meets centres in every bucket it is in, and after the last step only texts
-    that agree in all samples still share a bucket.
+    left out. Stars may leave texts apart that are linked, so the end is exact: in every bucket that still holds several
+    components, all pairs of members of different ones are compared (``rest``: links of ``(key, id, label)``; pair by
+    pair without it). That is quadratic only in the members that no star linked, times their bucket.
     """
     crowd = members.groupBy("key").agg(F.count("*").alias("n")).where("n > 1")
     m = materialize(members.join(crowd, "key"), "members")
     score = materialize(m.groupBy("id").agg(F.sum("n").alias("score")), "scores")
+    whole = m.where(f"n > {SMALL}").select("key", "id")
     m = m.drop("n").join(score, "id").withColumn("label", F.col("id"))
     sims = links = None
     for step in range(len(STEPS) + 1):
@@ -317,7 +407,14 @@ def resolve_buckets(members: DataFrame, bands_of: DataFrame, verify, threshold:
         further = [F.get("bands", (F.col("band") + F.lit(k)) % F.size("bands")) for k in STEPS[step]]
         finer = F.array(*[F.xxhash64("key", F.lit(k), x) for k, x in zip(STEPS[step], further, strict=True)]) if step == 0 else F.array(F.xxhash64("key", *further))
         m = wide.select(F.explode(finer).alias("key"), "band", "id", "score", "label")
-    return None if links is None or links.isEmpty() else links
+    if not whole.isEmpty():
+        known = materialize(connected_components(links), "components")
+        named = whole.join(known, F.col("id") == F.col("node"), "left").select("key", "id", F.coalesce("component", "id").alias("label"))
+        mixed = named.groupBy("key").agg(F.min("label").alias("lo"), F.max("label").alias("hi")).where("lo <> hi").select("key")
+        left = materialize(named.join(mixed, "key"), "unresolved")
+        if not left.isEmpty():
+            links = links.union(materialize((rest or pair_links(verify, threshold))(left), "rest"))
+    return None if links.isEmpty() else links
 
 
 def near_duplicates(docs: DataFrame, threshold: float = 0.8, shingle: int = 5, bands: int = BANDS, rows: int = ROWS) -> DataFrame:
@@ -347,7 +444,7 @@ def near_duplicates(docs: DataFrame, threshold: float = 0.8, shingle: int = 5, b
     texts = docs.select(F.col("doc_id").alias("id"), "text").join(compared, "id", "left_semi").dropDuplicates(["id"])
     vectors = materialize(texts.mapInArrow(_vectors(shingle), f"id {kind}, v binary"), "shingle-vectors")
 
-    links = resolve_buckets(members, bands_of, lambda pairs: star_similarities(pairs, vectors, levels_at), threshold)
+    links = resolve_buckets(members, bands_of, lambda pairs: star_similarities(pairs, vectors, levels_at), threshold, lambda left: block_links(left, vectors, levels_at, threshold))
     if links is None:
         found = classes.select("t1", "t2", F.col("id").alias("class_id"))
     else:

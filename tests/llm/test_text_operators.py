@@ -12,6 +12,7 @@ from pyspark.sql import functions as F
 
 import corpus_pipeline
 from groupdeal.llm import discriminant, line_spread, quality_rules, secret_forest, weighted_dups
+from groupdeal.llm.common import connected_components
 from groupdeal.llm.text_hash import CHUNK, bytes_of, text_hashes, words
 
 BASE = " ".join(f"w{i}" for i in range(60))
@@ -286,6 +287,46 @@ def test_finer_buckets_find_what_one_centre_misses(spark):
     assert links == {(0, 1), (1, 2), (2, 3)}
 
 
+def test_no_link_of_a_crowded_bucket_is_lost(spark, monkeypatch):
+    """Components equal those of all pairs that share a bucket, though stars miss some; with several blocks a bucket."""
+    rng = np.random.default_rng(5)
+    base = [f"c{i}" for i in range(150)]
+    texts = []
+    for i in range(160):
+        w = list(base)
+        for k in rng.choice(150, rng.integers(1, 13), replace=False):
+            w[k] = f"e{rng.integers(1 << 30)}"
+        texts.append(" ".join(w))
+    seen = {}
+    plain = weighted_dups.resolve_buckets
+
+    def keeping(members, bands_of, verify, threshold, rest):
+        seen["pairs"] = members.join(members.select("key", F.col("id").alias("y")), "key").where("id < y").select(F.col("id").alias("a"), F.col("y").alias("b")).distinct()
+        seen["all"] = [(r["a"], r["b"]) for r in verify(seen["pairs"]).where(F.col("sim") >= threshold).collect()]
+        return plain(members, bands_of, verify, threshold, rest)
+
+    monkeypatch.setattr(weighted_dups, "resolve_buckets", keeping)
+    monkeypatch.setattr(weighted_dups, "BLOCK_ROWS", 16)
+    got = {r["doc_id"]: r["class_id"] for r in weighted_dups.near_duplicates(docs(spark, texts)).collect()}
+    want = list(range(len(texts)))
+    for a, b in seen["all"]:
+        lo, hi = sorted((want[a], want[b]))
+        want = [lo if x == hi else x for x in want]
+    assert got == dict(enumerate(want)) and len(seen["all"]) > 100
+
+
+def test_blocks_equal_pairs(spark):
+    """A chain that hangs at the far end of a crowd: every second link is met only in the blocks."""
+    sims = {(i, i + 1): 0.9 for i in range(0, 39, 2)} | {(i, i + 3): 0.81 for i in range(0, 37, 2)}
+    m = spark.createDataFrame([(0, 5, i) for i in range(40)], "band int, key long, id long")
+    at = spark.createDataFrame([(i, [5, *(100 * i + k for k in range(1, 12))]) for i in range(40)], "id long, bands array<long>")
+    table = spark.createDataFrame([(a, b, s) for (x, y), s in sims.items() for a, b in ((x, y), (y, x))], "a long, b long, sim double")
+    verify = lambda pairs: pairs.join(table, ["a", "b"], "left").fillna(0.0)
+    links = weighted_dups.resolve_buckets(m, at, verify, 0.8)
+    assert {r["component"] for r in connected_components(links).collect()} == {0}
+    assert connected_components(links).count() == 40
+
+
 def test_quality_scores(spark, sf):
     d, lab = spark.read.parquet(f"{sf}/../sf0.01/documents.parquet"), spark.read.parquet(f"{sf}/../sf0.01/labels.parquet")
     got = discriminant.score_quality(d, lab)

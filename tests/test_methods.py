@@ -1,12 +1,13 @@
 """Worked examples and invariants of grouping, dealing, spectra, search and measures."""
 
+import duckdb
 import pytest
 from pyspark.sql import functions as F
 
 from groupdeal.functions import measures
 from groupdeal.functions.residues import peptide_mass
 from groupdeal.operators import digest, grouping, mapping, ordering, policies, search, spectra
-from groupdeal.plans import workloads
+from groupdeal.plans import oracles, workloads
 from groupdeal.plans.queries import QUERIES
 from groupdeal.settings import MODIFICATIONS, PROTON, RESIDUE_MASS
 
@@ -239,13 +240,23 @@ def test_search_plan_has_no_shuffle_after_the_join(spark, small_search):
 
 
 def test_worked_example_and_idle_parts(spark):
-    r = workloads.w14_worked_example(spark).first()
-    assert (r["li"], r["dt_max"], r["wasted"], r["degradation"]) == (0.8, 80.0, 1280.0, 12.8)
+    example = [(i, 180.0 if i == 0 else 1420.0 / 15) for i in range(16)]
+    r = measures.load_imbalance(spark.createDataFrame(example, "part_id int, t double"), 16).first()
+    assert [round(r[c], 6) for c in ("li", "dt_max", "wasted", "degradation")] == [0.8, 80.0, 1280.0, 12.8]
     work = spark.createDataFrame([(0, 3.0), (1, 3.0), (2, 3.0)], "part_id int, t double")
     assert measures.load_imbalance(work, 4).first()["t_avg"] == 2.25
     assert measures.load_imbalance(spark.createDataFrame([(i, 100.0) for i in range(16)], "part_id int, t double"), 16).first()["li"] == 0
 
 
+def test_worked_example_reads_line_items(spark, sf):
+    found = QUERIES["worked_example"](spark, sf)
+    assert found.inputFiles()
+    con = duckdb.connect()
+    con.sql(f"CREATE VIEW lineitem AS FROM '{sf}/lineitem.parquet'")
+    r, want = found.collect(), con.sql(oracles.SQL["worked_example"]).fetchall()
+    assert [tuple(x) for x in r] == want and abs(r[0]["li"] - 0.8) < 0.1
+
+
 def test_speedup_and_serial_part(spark):
     times = spark.createDataFrame([("a", p, 10 + 80 / p) for p in (1, 2, 4, 8)], "run string, p int, t double")
     fit = measures.amdahl_fit(times).first()

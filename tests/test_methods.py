@@ -232,6 +232,20 @@ def test_search_parameters_are_monotone(small_search):
     assert search.search(ix, q, probe_rows=10**9).count() == n()
 
 
+def test_blocks_take_the_options_of_the_joined_search(spark, small_search, monkeypatch):
+    e, q = small_search
+    d = policies.deal(e, "cyclic", 4).withColumn("local_idx", F.expr("rank div 4"))
+    rows = lambda x: {tuple(r[c] for c in ("query_id", "part_id", "local_idx", "shared")) for r in x.collect()}
+    # peaks beside each other, so that one peak touches several ions and one ion several peaks
+    close = q.union(q.where("mz_ud % 3 = 0").withColumn("mz_ud", F.col("mz_ud") + 20_000))
+    for options in ({}, {"match": "exact"}, {"count": "distinct_query_peaks"}, {"match": "exact", "count": "distinct_query_peaks"}):
+        monkeypatch.setattr(search, "MOST_BROADCAST_PROBES", 2_000_000)
+        want = rows(search.search(search.postings(d), close, **options))
+        for most in (2_000_000, 400):
+            monkeypatch.setattr(search, "MOST_BROADCAST_PROBES", most)
+            assert want and rows(search.search_blocks(d, close, **options)) == want
+
+
 def test_search_plan_has_no_shuffle_after_the_join(spark, small_search):
     e, q = small_search
     plan = search.search(search.build_index(mapping.number_locals(e, "cyclic", 4), 4), q)._jdf.queryExecution().executedPlan().toString()

@@ -246,6 +246,23 @@ def test_blocks_take_the_options_of_the_joined_search(spark, small_search, monke
             assert want and rows(search.search_blocks(d, close, **options)) == want
 
 
+def test_folded_join_equals_the_search_and_aggregates_nothing(spark, small_search):
+    e, q = small_search
+    d = mapping.number_locals(e, "cyclic", 4)
+    rows = lambda x: {tuple(r[c] for c in ("query_id", "part_id", "local_idx", "shared")) for r in x.collect()}
+    want = rows(search.search(search.build_index(d, 4), q))
+    spark.conf.set("spark.sql.execution.arrow.maxRecordsPerBatch", 7)  # entries go on over several batches
+    try:
+        found = search.search_joined(d, q, 4)
+        assert want and rows(found) == want
+    finally:
+        spark.conf.unset("spark.sql.execution.arrow.maxRecordsPerBatch")
+    plan = found._jdf.queryExecution().executedPlan().toString()
+    assert "Sort" not in plan[: plan.index("BroadcastHashJoin")] and "Aggregate" not in plan[: plan.index("BroadcastHashJoin")]
+    far = q.withColumn("query_id", F.col("query_id") * 1_000_000)
+    assert rows(search.search_joined(d, far, 4)) == {(a * 1_000_000, *x) for a, *x in want}
+
+
 def test_search_plan_has_no_shuffle_after_the_join(spark, small_search):
     e, q = small_search
     plan = search.search(search.build_index(mapping.number_locals(e, "cyclic", 4), 4), q)._jdf.queryExecution().executedPlan().toString()

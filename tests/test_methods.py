@@ -325,3 +325,46 @@ def test_conversation_search_takes_the_threshold_of_the_method(spark, sf, tmp_pa
     every = search.search_bruteforce(e, workloads.peaks(spark, str(tmp_path), "conversations"), 4, keep=("part_id", "rank"))
     want = {(r["part_id"], r["n"], r["shared"]) for r in every.groupBy("part_id").agg(F.count("*").alias("n"), F.sum("shared").alias("shared")).collect()}
     assert got == want and got
+
+
+def test_work_of_entries_is_counted_where_they_are(spark, small_search, monkeypatch):
+    e, q = small_search
+    # a query of many equal and close peaks: one ion counts several times
+    close = q.union(q.where("mz_ud % 3 = 0").withColumn("mz_ud", F.col("mz_ud") + 20_000)).union(q.where("query_id % 80 = 0"))
+    for least in (1, 3, 4, 6):
+        every = search.search_bruteforce(e, close, 1, keep=("rank",)).groupBy("rank").agg(F.count_if(F.col("shared") >= least).alias("candidates"), F.sum("shared").alias("postings"))
+        want = {tuple(r) for r in e.select("rank", "seq").join(every, "rank", "left").fillna(0).collect()}
+        for queries, words in ((3_072, 8_192), (3, 1)):
+            monkeypatch.setattr(search, "MOST_BIT_QUERIES", queries)
+            monkeypatch.setattr(search, "BIT_WORDS", words)
+            got = search.work_blocks(e, close, least, keep=("rank", "seq"))
+            assert {tuple(r) for r in got.collect()} == want
+    monkeypatch.setattr(search, "MOST_BIT_QUERIES", 3_072)
+    plan = search.work_blocks(e.drop("len"), q, keep=("rank", "seq"))._jdf.queryExecution().executedPlan().toString()
+    assert not any(x in plan for x in ("Join", "Exchange", "Aggregate"))
+
+
+def test_random_parts_order_only_the_cut_buckets(spark, few):
+    r = rows_of(spark, few).withColumn("w", F.length("seq").cast("long"))
+    for p in (1, 4, 16):
+        sums = lambda d: {tuple(x) for x in d.groupBy("part_id").agg(F.sum("w")).collect()}
+        assert sums(policies.random_parts(r, p, ("w",))) == sums(policies.deal_random(r, p))
+
+
+def test_ranks_of_one_shuffle_drop_copies(spark, few, tmp_path):
+    d = spark.createDataFrame([(s, len(s), 0) for s in few + few[::3]], "seq string, len int, mass_ud long")
+    ordering.sorted_distinct(d, 5).write.parquet(f"{tmp_path}/sorted")
+    stored = spark.read.parquet(f"{tmp_path}/sorted")
+    got = ordering.rank_sorted(stored, ordering.sorted_runs(stored)).orderBy("rank").collect()
+    assert [(r["seq"], r["rank"]) for r in got] == [(s, i) for i, s in enumerate(few)]
+
+
+def test_texts_are_digested_in_slices(spark, sf, monkeypatch):
+    odd = spark.createDataFrame([(-1, None), (-2, ""), (-3, "??"), (-4, "é K, p-r akPeptideſ K"), (-5, "peptidek")], "doc_id long, text string")
+    docs = spark.read.parquet(f"{sf}/documents.parquet").where("doc_id < 9").select("doc_id", "text").union(odd)
+    rows = lambda d: sorted(tuple(r) for r in d.collect())
+    want = rows(digest.digest(digest.proteins(docs), 2))
+    monkeypatch.setattr(digest, "CUT_BYTES", 50)
+    assert rows(digest.digest_texts(docs, 2)) == want and any(r[0] == -5 for r in want)
+    wide = spark.createDataFrame([(1, "GGGGGéK"), (2, "GGGGGGK")], "protein_id long, seq string")
+    assert [r[3] for r in rows(digest.digest(wide, 0))] == [7, 7]

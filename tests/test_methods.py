@@ -368,3 +368,14 @@ def test_texts_are_digested_in_slices(spark, sf, monkeypatch):
     assert rows(digest.digest_texts(docs, 2)) == want and any(r[0] == -5 for r in want)
     wide = spark.createDataFrame([(1, "GGGGGéK"), (2, "GGGGGGK")], "protein_id long, seq string")
     assert [r[3] for r in rows(digest.digest(wide, 0))] == [7, 7]
+
+
+def test_bases_are_dealt_without_a_table_of_them(spark, few):
+    v = spectra.number_entries(rows_of(spark, few[:50]).withColumn("mass_ud", F.lit(0).cast("long")), MODIFICATIONS, 1)
+    e = spark.createDataFrame(v.select("rank", "base_rank", "variant_no", "seq").collect())
+    rows = lambda d: {(r["rank"], r["base_rank"], r["part_id"]) for r in d.collect()}
+    for policy in ("chunk", "cyclic", "serpentine"):
+        d = policies.deal_bases(e, policy, 4)
+        assert rows(d) == rows(policies.deal_bases(e.drop("variant_no"), policy, 4))
+        plan = d._jdf.queryExecution().executedPlan().toString()
+        assert "hashpartitioning" not in plan and "HashAggregate(keys=[base_rank" not in plan

@@ -1,5 +1,7 @@
 """Worked examples and invariants of grouping, dealing, spectra, search and measures."""
 
+from collections import Counter
+
 import duckdb
 import pytest
 from pyspark.sql import functions as F
@@ -379,3 +381,22 @@ def test_bases_are_dealt_without_a_table_of_them(spark, few):
         assert rows(d) == rows(policies.deal_bases(e.drop("variant_no"), policy, 4))
         plan = d._jdf.queryExecution().executedPlan().toString()
         assert "hashpartitioning" not in plan and "HashAggregate(keys=[base_rank" not in plan
+
+
+@pytest.mark.parametrize("kind", ["absolute", "normalized"])
+def test_group_sizes_equal_the_serial_scan(spark, few, kind):
+    odd = few + ["A", "C", "GH", "", "WWWWWWWWWWWWWWWWWWWWWWWWWWWWWWWWWWWWWWWK", "ACDEFGHIKLMNPQRSTVWYACDEFGHIKLMNPQRSTVWK"]
+    for block in (20, 43, 1000):
+        want = Counter(serial(odd, FAILS[kind]))
+        got = grouping.group_sizes(rows_of(spark, odd), CRITERIA[kind], block=block)
+        assert {r["n"]: r["n_groups"] for r in got.collect()} == want, block
+    a, b = grouping.stats_of_sizes(got).first(), grouping.group_stats(grouping.group_segments(rows_of(spark, odd), CRITERIA[kind])).first()
+    assert tuple(a) == pytest.approx(tuple(b))
+
+
+def test_edit_distances_of_many_pairs():
+    texts = ["", "A", "ACGT", "AGCT", "KKKKKKKKKK", "ACDEFGHIKLMNPQRSTVWYACDEFGHIKLMNPQRSTVWK", "DEFGHIKLMNPQRSTVWYACDEFGHIKLMNPQRSTVWKAA", "M" * 63]
+    pairs = [(a, b) for a in texts for b in texts]
+    want = [edit(a, b) for a, b in pairs]
+    assert grouping._edit_distances([a.encode() for a, _ in pairs], [b.encode() for _, b in pairs]).tolist() == want
+    assert [grouping._edit_distance(a.encode(), b.encode()) for a, b in pairs] == want

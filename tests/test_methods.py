@@ -400,3 +400,30 @@ def test_edit_distances_of_many_pairs():
     want = [edit(a, b) for a, b in pairs]
     assert grouping._edit_distances([a.encode() for a, _ in pairs], [b.encode() for _, b in pairs]).tolist() == want
     assert [grouping._edit_distance(a.encode(), b.encode()) for a, b in pairs] == want
+
+
+def test_stored_blocks_hold_every_ion_and_are_searched(spark, small_search, tmp_path, monkeypatch):
+    e, q = small_search
+    v = spectra.number_entries(e.where("rank < 60"), MODIFICATIONS, 1)
+    rows = lambda x: {tuple(r[c] for c in ("query_id", "part_id", "local_idx", "shared")) for r in x.collect()}
+    spark.conf.set("spark.sql.execution.arrow.maxRecordsPerBatch", 7)  # blocks go on over several batches
+    try:
+        for i, (entries, p, block, tasks) in enumerate([(e, 1, 64, 3), (e, 4, 50, None), (e, 4, 65_536, 5), (v, 3, 32, None)]):
+            d = mapping.number_locals(entries, "cyclic", p)
+            search.build_blocks(d, p, block=block, tasks=tasks).write.parquet(f"{tmp_path}/{i}")
+            ix = spark.read.parquet(f"{tmp_path}/{i}")
+            ions = search.postings(d)
+            assert ix.agg(F.sum(F.length("locals"))).first()[0] == 2 * ions.count()
+            assert ix.agg(F.sum(F.length("bins"))).first()[0] == 4 * ions.select("part_id", F.expr(f"local_idx div {block}"), "bin").distinct().count()
+            monkeypatch.setattr(search, "BIT_ENTRIES", 30 if i else 2_048)
+            monkeypatch.setattr(search, "MOST_BIT_QUERIES", 3 if i == 1 else 3_072)
+            want = rows(search.search(ions, q))
+            assert want and rows(search.search_index(ix, q)) == want
+    finally:
+        spark.conf.unset("spark.sql.execution.arrow.maxRecordsPerBatch")
+
+
+def test_measured_footprint_stores_an_entry_in_few_bytes_an_ion(spark, sf):
+    r = {x["p"]: x for x in QUERIES["measured_footprint"](spark, sf).collect()}
+    ions = workloads.ranked(spark, sf).agg(F.sum(2 * (F.length("seq") - 1))).first()[0]
+    assert set(r) == {1, 16} and all(0 < x["bytes"] < 8 * ions for x in r.values())

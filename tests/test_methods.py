@@ -427,3 +427,9 @@ def test_measured_footprint_stores_an_entry_in_few_bytes_an_ion(spark, sf):
     r = {x["p"]: x for x in QUERIES["measured_footprint"](spark, sf).collect()}
     ions = workloads.ranked(spark, sf).agg(F.sum(2 * (F.length("seq") - 1))).first()[0]
     assert set(r) == {1, 16} and all(0 < x["bytes"] < 8 * ions for x in r.values())
+
+
+def test_measured_speedup_joins_and_sorts_no_hits(spark, sf, monkeypatch):
+    for name in ("search", "hits", "build_index"):
+        monkeypatch.setattr(search, name, None)
+    assert {(r["run"], r["p"]) for r in workloads.w09_times(spark, sf, (1, 3)).collect()} == {(x, p) for x in ("build", "query", "total") for p in (1, 3)}

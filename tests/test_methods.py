@@ -329,6 +329,26 @@ def test_conversation_search_takes_the_threshold_of_the_method(spark, sf, tmp_pa
     assert got == want and got
 
 
+def test_totals_are_counted_without_queries_on_the_driver(spark, small_search, monkeypatch):
+    e, q = small_search
+    e = policies.deal(e, "cyclic", 4)
+    # many equal and close peaks, ids with gaps, and queries of several tables and blocks
+    close = q.union(q.where("mz_ud % 3 = 0").withColumn("mz_ud", F.col("mz_ud") + 20_000)).union(q.where("query_id % 80 = 0")).withColumn("query_id", F.expr("query_id * query_id + 5"))
+    monkeypatch.setattr(type(q), "toArrow", lambda self: pytest.fail("queries are collected"))
+    every = search.search_bruteforce(e, close, 1, keep=("part_id", "rank")).persist()
+    for least, queries, slices in ((1, 6_144, 10**6), (3, 7, 10), (4, 6_144, 10), (4, 7, 10**6), (6, 1, 10**6)):
+        monkeypatch.setattr(search, "TOTAL_QUERIES", queries)
+        monkeypatch.setattr(search, "SLICE_ENTRIES", slices)
+        found = search.match_totals(e, close, least)
+        plan = found._jdf.queryExecution().executedPlan().toString()
+        assert "CartesianProduct" in plan and "BroadcastNestedLoopJoin" not in plan
+        sums = lambda d, n, c: {tuple(r) for r in d.groupBy("part_id").agg(n, F.sum(c)).collect()}
+        want = sums(every.where(F.col("shared") >= least), F.count("*"), "shared")
+        assert want and sums(found, F.sum("n"), "shared") == want
+    assert search.match_totals(e, close.where("false")).count() == 0
+    every.unpersist()
+
+
 def test_work_of_entries_is_counted_where_they_are(spark, small_search, monkeypatch):
     e, q = small_search
     # a query of many equal and close peaks: one ion counts several times
